@@ -15,6 +15,14 @@ def _documents(spark: SparkSession, sf_dir: str, *cols: str) -> DataFrame:
     return spark.read.parquet(f"{sf_dir}/documents.parquet").select(*cols)
 
 
+def op1_quality(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from tokenmesh.llm import quality
+
+    docs = _documents(spark, sf_dir, "doc_id", "source", "lang", "n_chars", "text")
+    labels = spark.read.parquet(f"{sf_dir}/labels.parquet").select("doc_id", "quality")
+    return quality.score(docs, quality.train(docs, labels))
+
+
 def op2_sentencepiece(spark: SparkSession, sf_dir: str) -> DataFrame:
     from tokenmesh.llm.piece_codec import encoding_digests
 
@@ -27,14 +35,36 @@ def op3_fingerprints(spark: SparkSession, sf_dir: str) -> DataFrame:
     return neighbour_likeness(_documents(spark, sf_dir, "doc_id", "text"))
 
 
+def op4_chat(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from tokenmesh.llm import chat
+
+    turns = spark.read.parquet(f"{sf_dir}/conversations.parquet").select("conv_id", "turn", "role", "text")
+    return chat.formatted(turns.unionByName(chat.hostile(spark)))
+
+
+def op7_language(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from tokenmesh.llm import language
+
+    docs, vocabulary = _documents(spark, sf_dir, "doc_id", "text", "lang"), _tokenizer("piece_bpe_32k.model")
+    return language.identify(docs.select("doc_id", "text"), language.train(docs, vocabulary), vocabulary)
+
+
 def op8_packing(spark: SparkSession, sf_dir: str) -> DataFrame:
     from tokenmesh.llm.packing import pack_documents
 
     return pack_documents(_documents(spark, sf_dir, "doc_id", "text"), _tokenizer("byte_bpe_50k.tiktoken"))
 
 
-QUERIES = {f.__name__: f for f in (op2_sentencepiece, op3_fingerprints, op8_packing)}
+def op10_near_duplicates(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from tokenmesh.llm.near_duplicates import near_duplicates
+
+    return near_duplicates(_documents(spark, sf_dir, "doc_id", "text"))
+
+
+QUERIES = {f.__name__: f for f in (op1_quality, op2_sentencepiece, op3_fingerprints, op4_chat, op7_language, op8_packing, op10_near_duplicates)}
 
 
 def oracles() -> dict[str, str]:
-    return {}
+    from tokenmesh.llm import chat, near_duplicates
+
+    return {"op4_chat": chat.ORACLE, "op10_near_duplicates": near_duplicates.ORACLE}
