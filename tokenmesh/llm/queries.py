@@ -42,6 +42,14 @@ def op4_chat(spark: SparkSession, sf_dir: str) -> DataFrame:
     return chat.formatted(turns.unionByName(chat.hostile(spark)))
 
 
+def op5_vector_search(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from pyspark.sql import functions as F
+
+    from tokenmesh.llm.vector_search import EVERY, search
+
+    return search(spark.read.parquet(f"{sf_dir}/embeddings.parquet").select("vec_id", "embedding"), F.col("vec_id") % EVERY == 0)
+
+
 def op7_language(spark: SparkSession, sf_dir: str) -> DataFrame:
     from tokenmesh.llm import language
 
@@ -61,10 +69,10 @@ def op10_near_duplicates(spark: SparkSession, sf_dir: str) -> DataFrame:
     return near_duplicates(_documents(spark, sf_dir, "doc_id", "text"))
 
 
-QUERIES = {f.__name__: f for f in (op1_quality, op2_sentencepiece, op3_fingerprints, op4_chat, op7_language, op8_packing, op10_near_duplicates)}
+QUERIES = {f.__name__: f for f in (op1_quality, op2_sentencepiece, op3_fingerprints, op4_chat, op5_vector_search, op7_language, op8_packing, op10_near_duplicates)}
 
 
 def oracles() -> dict[str, str]:
-    from tokenmesh.llm import chat, near_duplicates
+    from tokenmesh.llm import chat, near_duplicates, vector_search
 
-    return {"op4_chat": chat.ORACLE, "op10_near_duplicates": near_duplicates.ORACLE}
+    return {"op4_chat": chat.ORACLE, "op5_vector_search": vector_search.ORACLE, "op10_near_duplicates": near_duplicates.ORACLE}
