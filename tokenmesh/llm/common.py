@@ -42,6 +42,22 @@ def map_rows(df: DataFrame, make: Callable[[], Callable[[list[list]], list[list]
     return df.mapInArrow(run, schema)
 
 
+def kept_rows(df: DataFrame, make: Callable[[], Callable[[dict[str, list]], list[bool]]], reads: list[str]) -> DataFrame:
+    """The rows that a function of some columns keeps, with all their columns.
+
+    ``make`` is called once per task; its function gets the columns named in ``reads`` as lists.
+    """
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        keep = make()
+        for batch in batches:
+            for a in range(0, batch.num_rows, 1000):
+                some = batch.slice(a, 1000)
+                yield some.filter(pa.array(keep({c: some.column(c).to_pylist() for c in reads}), pa.bool_()))
+
+    return df.mapInArrow(run, df.schema)
+
+
 def _fields(spark: SparkSession, schema: str) -> tuple[list[str], list[pa.DataType]]:
     from pyspark.sql.pandas.types import to_arrow_schema
     from pyspark.sql.types import StructType

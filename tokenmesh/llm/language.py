@@ -26,7 +26,7 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import Window as W
 
-from tokenmesh.llm.common import map_rows
+from tokenmesh.llm.common import kept_rows, map_rows
 
 PER_LANGUAGE, ROUNDS = 1000, 4
 MARK, LONG, MEMORY_WORDS = "▁", 40, 400_000
@@ -242,3 +242,14 @@ def identify(docs: DataFrame, model: Model, vocabulary: str) -> DataFrame:
                 yield pa.RecordBatch.from_arrays([ids.slice(a, 1000), held.slice(a, 1000), pa.array(names, pa.string()), pa.array(sure, pa.float64())], ["doc_id", "held_out", "lang_pred", "score"])
 
     return docs.select("doc_id", F.coalesce(fold() == 2, F.lit(False)).alias("held_out"), "text").mapInArrow(run, schema)
+
+
+def recognised(docs: DataFrame, model: Model, vocabulary: str, least: float = 0.5) -> DataFrame:
+    """The documents, with all their columns, that are in a learned language with at least this score."""
+    cell = docs.sparkSession.sparkContext.broadcast(model)
+
+    def make():
+        scorer = Scorer(lattice(vocabulary), cell.value)
+        return lambda c: [name != "und" and sure >= least for name, sure in zip(*scorer.predict(c["text"]), strict=True)]
+
+    return kept_rows(docs, make, ["text"])

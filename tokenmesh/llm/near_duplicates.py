@@ -206,6 +206,14 @@ def near_duplicates(docs: DataFrame, similarity: float = SIMILARITY, words: int
     return out.select("doc_id", "n_shingles", component.alias("component_id"), F.coalesce(F.col("doc_id") == component, F.lit(True)).alias("kept"))
 
 
+def deduplicated(docs: DataFrame, similarity: float = SIMILARITY, words: int = WORDS) -> DataFrame:
+    """One document of each component, with all its columns, and those with a null doc_id."""
+    ids = near_duplicates(docs, similarity, words).where("doc_id IS NOT NULL AND kept").select(F.col("doc_id").alias("_kept")).distinct()
+    chosen = docs.join(ids, F.col("doc_id") == F.col("_kept")).drop("_kept")
+    once = chosen.withColumn("_place", F.row_number().over(W.partitionBy("doc_id").orderBy("text"))).where("_place = 1").drop("_place")
+    return once.unionByName(docs.where("doc_id IS NULL"))
+
+
 ORACLE = r"""
 WITH RECURSIVE texts AS (
   SELECT doc_id, list_filter(string_split_regex(translate(coalesce(text, ''), 'ABCDEFGHIJKLMNOPQRSTUVWXYZ', 'abcdefghijklmnopqrstuvwxyz'), '[ \t\n\v\f\r]+'), lambda w: w <> '') AS w

@@ -22,7 +22,7 @@ import numpy as np
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from tokenmesh.llm.common import map_rows, whole_text
+from tokenmesh.llm.common import kept_rows, map_rows, whole_text
 
 LABELLED, POOL, ROUNDS, EACH = 3000, 3000, 5, 100
 BUCKETS = 2048
@@ -158,6 +158,28 @@ def train(docs: DataFrame, labels: DataFrame, labelled: int = LABELLED, pool: in
     return co_train(stack(2, np.float16), stack(3, np.float32), np.array([r[1] for r in rows]))
 
 
+def scores(model: CoTrained, meta: list[list], text: list[str]) -> list[float]:
+    """Scores of documents given as columns: source, lang and n_chars, and the texts."""
+    out: list[float] = []
+    for a in range(0, len(text), 500):
+        some = slice(a, a + 500)
+        x = np.vstack([text_view(t) for t in text[some]])
+        z = np.vstack([metadata_view(*r) for r in zip(*(c[some] for c in meta), text[some], strict=True)])
+        out += model.score(x, z).tolist()
+    return out
+
+
+def accepted(docs: DataFrame, model: CoTrained) -> DataFrame:
+    """The documents, with all their columns, whose score reaches the threshold."""
+    cell = docs.sparkSession.sparkContext.broadcast(model)
+
+    def make():
+        m = cell.value
+        return lambda c: [s >= m.threshold for s in scores(m, [c[k] for k in COLUMNS[1:]], [t or "" for t in c["text"]])]
+
+    return kept_rows(docs, make, [*COLUMNS[1:], "text"])
+
+
 def score(docs: DataFrame, model: CoTrained) -> DataFrame:
     """(doc_id, score, keep) of every document."""
     cell = docs.sparkSession.sparkContext.broadcast(model)
@@ -166,14 +188,8 @@ def score(docs: DataFrame, model: CoTrained) -> DataFrame:
         m = cell.value
 
         def work(cols):
-            ids, *meta, text = cols
-            out = []
-            for a in range(0, len(ids), 500):
-                some = slice(a, a + 500)
-                x = np.vstack([text_view(t) for t in text[some]])
-                z = np.vstack([metadata_view(*r) for r in zip(*(c[some] for c in meta), text[some], strict=True)])
-                out += m.score(x, z).tolist()
-            return [ids, out, [s >= m.threshold for s in out]]
+            out = scores(m, cols[1:-1], cols[-1])
+            return [cols[0], out, [s >= m.threshold for s in out]]
 
         return work
 

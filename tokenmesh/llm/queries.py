@@ -50,6 +50,12 @@ def op5_vector_search(spark: SparkSession, sf_dir: str) -> DataFrame:
     return search(spark.read.parquet(f"{sf_dir}/embeddings.parquet").select("vec_id", "embedding"), F.col("vec_id") % EVERY == 0)
 
 
+def op6_secrets(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from tokenmesh.llm import secrets
+
+    return secrets.scan(_documents(spark, sf_dir, "doc_id", "text"))
+
+
 def op7_language(spark: SparkSession, sf_dir: str) -> DataFrame:
     from tokenmesh.llm import language
 
@@ -63,16 +69,22 @@ def op8_packing(spark: SparkSession, sf_dir: str) -> DataFrame:
     return pack_documents(_documents(spark, sf_dir, "doc_id", "text"), _tokenizer("byte_bpe_50k.tiktoken"))
 
 
+def op9_personal_data(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from tokenmesh.llm import personal_data
+
+    return personal_data.scan(_documents(spark, sf_dir, "doc_id", "text"))
+
+
 def op10_near_duplicates(spark: SparkSession, sf_dir: str) -> DataFrame:
     from tokenmesh.llm.near_duplicates import near_duplicates
 
     return near_duplicates(_documents(spark, sf_dir, "doc_id", "text"))
 
 
-QUERIES = {f.__name__: f for f in (op1_quality, op2_sentencepiece, op3_fingerprints, op4_chat, op5_vector_search, op7_language, op8_packing, op10_near_duplicates)}
+QUERIES = {f.__name__: f for f in (op1_quality, op2_sentencepiece, op3_fingerprints, op4_chat, op5_vector_search, op6_secrets, op7_language, op8_packing, op9_personal_data, op10_near_duplicates)}
 
 
 def oracles() -> dict[str, str]:
-    from tokenmesh.llm import chat, near_duplicates, vector_search
+    from tokenmesh.llm import chat, near_duplicates, personal_data, secrets, vector_search
 
-    return {"op4_chat": chat.ORACLE, "op5_vector_search": vector_search.ORACLE, "op10_near_duplicates": near_duplicates.ORACLE}
+    return {"op4_chat": chat.ORACLE, "op5_vector_search": vector_search.ORACLE, "op6_secrets": secrets.oracle(), "op9_personal_data": personal_data.oracle(), "op10_near_duplicates": near_duplicates.ORACLE}
