@@ -6,7 +6,9 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
-_groups: tuple = ()
+from tokenmesh.catalog import training  # noqa: E402
+
+_groups = (training,)
 
 
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
