@@ -7,9 +7,10 @@ alike. Bands of registers propose pairs; the number of registers that are larger
 with the known set sizes, gives the maximum-likelihood similarity, and only pairs for which the threshold is
 too unlikely are let go. What remains is confirmed on the full sets, recomputed from the texts.
 
-A band's bucket is not expanded into pairs: first all members are compared with the smallest one. Buckets whose members
-are then in one component are done. In the others further members take that part, eight times as many in each
-round, against members of other components only, until all pairs between components of each bucket are tested.
+Buckets are not expanded into pairs. First each member is compared with the smallest member of all its buckets. Buckets
+whose members are then in one component are done. Of the others, large ones that share members form families, which
+are compared exactly block by block, and only links that join components leave a block; in small ones the remaining
+pairs between components are tested as above. So every pair that shares a bucket is tested or already connected.
 
 Defined results: texts are lower-cased in A-Z only and split at ASCII white space; null texts and texts without
 words have the empty set, are linked with nothing and are kept. Rows that share a doc_id are one document for
@@ -34,8 +35,8 @@ WORDS, SIMILARITY = 5, 0.85
 REGISTERS, BAND, BASE, TOP = 192, 6, 1.001, 65_535
 #: Log-likelihood by which the best similarity may exceed that of the threshold (about five standard deviations).
 SLACK = 12.5
-#: Members compared with one leader in one task.
-SHARE = 2000
+#: Members compared with one leader in one task; members of a small bucket at most; shingles in a family's block.
+SHARE, SMALL, BLOCK = 2000, 15, 500_000
 _space = np.isin(np.arange(256), [32, 9, 10, 11, 12, 13])
 _rng = np.random.Generator(np.random.PCG64(77))
 _ODD = _rng.integers(0, 1 << 32, REGISTERS, dtype=np.uint32) | np.uint32(1)
@@ -168,30 +169,104 @@ def confirmed(pairs: DataFrame, docs: DataFrame, similarity: float, words: int =
     return dealt.select("id", "digest", "a", "share", "place", "text").mapInArrow(run, "a long, b long")
 
 
+def _joined_blocks(percent: int, words: int):
+    """Exact links within (a, a) or between (a, b) two blocks of a family, given in a sorted stream; a link is told only if it joins two components."""
+
+    def compare(key, docs):
+        _, i, j = key
+        left = [d for d in docs if d[2] == i]
+        right = left if i == j else [d for d in docs if d[2] == j]
+        if not left or not right:
+            return
+        sets = [d[3] for d in left] + ([] if i == j else [d[3] for d in right])
+        ids = np.unique(np.concatenate(sets), return_inverse=True)[1].astype(np.int32)
+        cuts = np.cumsum([0, *map(len, sets)])
+        own = [ids[a:b] for a, b in zip(cuts, cuts[1:], strict=False)]
+        base = 0 if i == j else len(left)
+        theirs, offsets = ids[cuts[base] :], cuts[base:-1] - cuts[base]
+        sizes = np.array([len(d[3]) for d in right])
+        parent: dict[int, int] = {}
+
+        def root(x: int) -> int:
+            while (up := parent.get(x, x)) != x:
+                x = up
+            return x
+
+        mark = np.zeros(int(ids.max()) + 1, np.int32)
+        for k, (rep, component, _, mine) in enumerate(left):
+            mark[own[k]] = 1
+            both = np.add.reduceat(mark[theirs], offsets)
+            mark[own[k]] = 0
+            for m in np.flatnonzero(100 * both >= percent * (len(mine) + sizes - both)):
+                if i != j or m > k:
+                    x, y = root(component), root(right[m][1])
+                    if x != y:
+                        parent[max(x, y)] = min(x, y)
+                        yield rep, right[m][0]
+
+    def run(batches):
+        key, docs = None, []
+
+        def told(rows):
+            rows = list(rows)
+            return pa.RecordBatch.from_arrays([pa.array([r[k] for r in rows], pa.int64()) for k in (0, 1)], ["a", "b"])
+
+        for batch in batches:
+            for family, i, j, block, rep, component, digest, text in zip(*(batch.column(c).to_pylist() for c in ("family", "i", "j", "block", "rep", "component", "digest", "text")), strict=True):
+                if (family, i, j) != key:
+                    if docs:
+                        yield told(compare(key, docs))
+                    key, docs = (family, i, j), []
+                s = shingles(text, words)
+                if hashlib.blake2b(s.tobytes(), digest_size=16).digest() == digest:
+                    docs.append((rep, component, block, s))
+        if docs:
+            yield told(compare(key, docs))
+
+    return run
+
+
+def family_links(members: DataFrame, docs: DataFrame, similarity: float, words: int = WORDS) -> DataFrame:
+    """Links (a, b) that join components within families; members are (family, rep, component, n, digest)."""
+    blocks = members.groupBy("family").agg(F.ceil(F.sum("n") / BLOCK).alias("blocks"))
+    placed = members.join(blocks, "family").withColumn("block", F.pmod(F.xxhash64("rep"), "blocks"))
+    tasks = placed.withColumn("other", F.explode(F.sequence(F.lit(0).cast("long"), F.col("blocks") - 1)))
+    tasks = tasks.select("family", F.least("block", "other").alias("i"), F.greatest("block", "other").alias("j"), "block", "rep", "component", "digest")
+    texts = docs.select(F.col("doc_id").alias("rep"), whole_text().alias("text"))
+    dealt = tasks.join(texts, "rep").repartition("family", "i", "j").sortWithinPartitions("family", "i", "j", "block", "rep")
+    return dealt.select("family", "i", "j", "block", "rep", "component", "digest", "text").mapInArrow(_joined_blocks(round(similarity * 100), words), "a long, b long")
+
+
 def links(docs: DataFrame, classes: DataFrame, similarity: float, words: int = WORDS) -> DataFrame:
     """Components (node, component) of the class representatives that are linked with others."""
-    # The sketch can't exclude what is proposed by a band; 0.4 of the bands or more propose a pair at the threshold.
     parts = [F.xxhash64(F.lit(k), F.substring("sketch", 1 + 2 * BAND * k, 2 * BAND)) for k in range(REGISTERS // BAND)]
     bands = classes.select("rep", F.explode(F.array(*parts)).alias("band"))
     leaders = bands.groupBy("band").agg(F.min("rep").alias("a"), F.count(F.lit(1)).alias("members")).where("members > 1")
     buckets = saved(bands.join(leaders, "band").select("band", "a", F.col("rep").alias("b"), "members"))
-    test = lambda pairs: confirmed(saved(likely_pairs(pairs, classes, similarity)), docs, similarity, words)
-    edges = saved(test(buckets.where("a < b").select("a", "b").distinct()))
+    test = lambda pairs: saved(confirmed(saved(likely_pairs(pairs, classes, similarity)), docs, similarity, words))
+
+    def labelled(found: DataFrame, extra: list[str]) -> DataFrame:
+        """Members of buckets that hold several components."""
+        named = buckets.join(found.select(F.col("node").alias("b"), "component"), "b", "left").withColumn("component", F.coalesce("component", "b"))
+        mixed = named.groupBy("band").agg(F.min("component").alias("low"), F.max("component").alias("high")).where("low < high").select("band")
+        return named.join(mixed, "band", "left_semi").select("band", "a", "b", "component", *extra)
+
+    edges = test(buckets.groupBy("b").agg(F.min("a").alias("a")).where("a < b").select("a", "b"))
+    found = components(edges)
+
+    large = saved(labelled(found, ["members"]).where(F.col("members") > SMALL))
+    families = components(large.where("a < b").select("a", "b"))
+    members = families.select(F.col("component").alias("family"), F.col("node").alias("rep")).join(classes.select("rep", "n", "digest"), "rep")
+    members = members.join(found.select(F.col("node").alias("rep"), "component"), "rep", "left").withColumn("component", F.coalesce("component", "rep"))
+    edges = saved(edges.union(family_links(saved(members), docs, similarity, words)))
     found = components(edges)
-    members, first, width = buckets.where("members > 2").select("band", F.col("b").alias("rep")), 1, 8
-    while True:
-        labelled = members.join(found.select(F.col("node").alias("rep"), "component"), "rep", "left").select("band", "rep", F.coalesce("component", "rep").alias("component"))
-        mixed = labelled.groupBy("band").agg(F.min("component").alias("low"), F.max("component").alias("high"), F.count(F.lit(1)).alias("size")).where((F.col("low") < F.col("high")) & (F.col("size") > first + 1))
-        ranked = saved(labelled.join(mixed.select("band"), "band", "left_semi").withColumn("rank", F.row_number().over(W.partitionBy("band").orderBy("rep"))))
-        if ranked.isEmpty():
-            return found
-        lead = ranked.where(F.col("rank").between(first + 1, width)).select("band", F.col("rep").alias("a"), F.col("rank").alias("above"), F.col("component").alias("other"))
-        pairs = ranked.join(lead, "band").where((F.col("rank") > F.col("above")) & (F.col("component") != F.col("other"))).select("a", F.col("rep").alias("b")).distinct()
-        more = saved(test(pairs))
-        if not more.isEmpty():
-            edges = saved(edges.union(more))
-            found = components(edges)
-        first, width, members = width, width * 8, ranked.select("band", "rep")
+
+    small = labelled(found, ["members"]).where(F.col("members") <= SMALL).join(families.select(F.col("node").alias("b"), F.col("component").alias("family")), "b", "left")
+    small = saved(small.select("band", "b", "component", "family"))
+    one, two = (small.select("band", *(F.col(c).alias(f"{c}{k}") for c in ("b", "component", "family"))) for k in (1, 2))
+    apart = (F.col("b1") < F.col("b2")) & (F.col("component1") != F.col("component2")) & ~F.coalesce(F.col("family1") == F.col("family2"), F.lit(False))
+    pairs = one.join(two, "band").where(apart).select(F.col("b1").alias("a"), F.col("b2").alias("b")).distinct()
+    return components(edges.union(test(pairs)))
 
 
 def near_duplicates(docs: DataFrame, similarity: float = SIMILARITY, words: int = WORDS) -> DataFrame:
