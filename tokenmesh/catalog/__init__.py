@@ -6,9 +6,10 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
-from tokenmesh.catalog import training  # noqa: E402
+from tokenmesh import experiments  # noqa: E402
+from tokenmesh.catalog import measures, relational, training  # noqa: E402
 
-_groups = (training,)
+_groups = (training, measures, relational, experiments)
 
 
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:

@@ -20,6 +20,7 @@ CONFIGS = {
     "train_multi_token": SMALL.but(tokens=2),
     "train_multi_token_lag": SMALL.but(tokens=2, lag="constant", max_lag=2),
     "train_parked_release": SMALL.but(parked="fold_on_release"),
+    "train_multi_token_release_lag": SMALL.but(tokens=2, parked="fold_on_release", lag="constant", max_lag=2),
     "train_any_neighbour": SMALL.but(routing="any_neighbour"),
     "train_local_only": SMALL.but(method="local_only"),
     "train_server_avg": SMALL.but(method="server_avg", period=6),
@@ -51,5 +52,16 @@ def run(name: str, spark: SparkSession, sf_dir: str) -> DataFrame:
     return coordinates(replay.train(small_task(spark, sf_dir, cfg), cfg))
 
 
+def in_waves(name: str, spark: SparkSession, sf_dir: str) -> DataFrame:
+    """The same run by the executor for large shards."""
+    from tokenmesh.operators import waves
+
+    cfg = CONFIGS[name]
+    return coordinates(waves.train(small_task(spark, sf_dir, cfg), cfg))
+
+
+_WAVES = ("train_parked_release", "train_multi_token_release_lag")
 QUERIES = {name: partial(run, name) for name in CONFIGS}
 ORACLES = {name: recursive.trained(cfg) for name, cfg in CONFIGS.items() if name not in _NO_SQL}
+QUERIES |= {f"{name}_waves": partial(in_waves, name) for name in _WAVES}
+ORACLES |= {f"{name}_waves": ORACLES[name] for name in _WAVES}

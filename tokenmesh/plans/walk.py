@@ -128,7 +128,7 @@ def plan_itinerary(spark: SparkSession, cfg: Cfg, edges: Edges) -> DataFrame:
     tokens = spark.range(cfg.reps).select(F.col("id").cast("int").alias("rep"), F.explode(F.sequence(F.lit(0), F.lit(cfg.tokens - 1))).alias("token"))
     merges = tokens.groupBy("rep", "token").applyInPandas(one, SCHEMA)
     ordered = merges.withColumn("ord", F.row_number().over(W.partitionBy("rep").orderBy("slot", "node", "token")).cast("long") - 1)
-    return ordered.groupBy("rep").applyInPandas(cut, ordered.schema.add("wave", "int"))
+    return ordered.groupBy("rep").applyInPandas(cut, SCHEMA + ", ord long, wave int")
 
 
 def rounds(itinerary: DataFrame) -> DataFrame:
