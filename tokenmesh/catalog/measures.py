@@ -110,7 +110,7 @@ def shard_iid(spark, sf_dir):
 
 @query(f"""WITH {recursive.shards_sql(SMALL).split('ranked AS')[0].rstrip().rstrip(',')},
 ranked AS (SELECT *, row_number() OVER (ORDER BY y, md5(concat_ws('|', {SEED}, 'shard', row_id)), row_id) - 1 AS rank FROM samples),
-raw AS (SELECT v, greatest(1, floor((SELECT count(*) FROM samples) * 0.5::DOUBLE ** v / (SELECT sum(0.5::DOUBLE ** z) FROM range(4) t(z))))::BIGINT AS n FROM range(4) t(v)),
+raw AS (SELECT v, (1 + floor(((SELECT count(*) FROM samples) - 4) * 0.5::DOUBLE ** v / (SELECT sum(0.5::DOUBLE ** z) FROM range(4) t(z))))::BIGINT AS n FROM range(4) t(v)),
 sized AS (SELECT v, CASE WHEN v = 0 THEN n + (SELECT count(*) FROM samples) - (SELECT sum(n) FROM raw) ELSE n END AS n FROM raw),
 bounds AS (SELECT v, sum(n) OVER (ORDER BY v) - n AS first, sum(n) OVER (ORDER BY v) AS stop FROM sized)
 SELECT row_id, v::INTEGER AS node, (rank - first)::BIGINT AS idx FROM ranked JOIN bounds ON rank >= first AND rank < stop""")
@@ -213,7 +213,7 @@ def merge_gap(spark, sf_dir):
 
 
 @query(f"""{two_sql}, m AS (SELECT DISTINCT rep, node, slot FROM itinerary), g AS (SELECT *, slot - coalesce(lag(slot) OVER (PARTITION BY rep, node ORDER BY slot), -1) - 1 AS run FROM m)
-SELECT rep, round(max(gap) - {PAIRS.period / 2}, 6) AS delta FROM (SELECT rep, node, greatest(max(run), {PAIRS.slots} - 1 - max(slot)) AS gap FROM g GROUP BY rep, node) GROUP BY rep""")
+SELECT rep, round(max(gap) - {PAIRS.period / 2}::DOUBLE, 6) AS delta FROM (SELECT rep, node, greatest(max(run), {PAIRS.slots} - 1 - max(slot)) AS gap FROM g GROUP BY rep, node) GROUP BY rep""")
 def gap_excess(spark, sf_dir):
     return measures.excess(itinerary(spark, PAIRS), PAIRS.slots, PAIRS.period, PAIRS.tokens).withColumn("delta", r6("delta"))
 

@@ -36,14 +36,11 @@ def iid_balanced(samples: DataFrame, nodes: int, seed: int) -> DataFrame:
 
 
 def geometric_sizes(total: int, nodes: int, ratio: float) -> list[int]:
-    """Sizes in the proportion 1, ratio, ratio**2 and so on, at least one row each; the first node takes what rounding leaves."""
+    """One row each, and the others in the proportion 1, ratio, ratio**2 and so on; the first node takes what rounding leaves."""
     if total < nodes:
         raise ValueError("there are fewer rows than nodes")
     weight = [ratio**v for v in range(nodes)]
-    sizes = [max(1, int(total * w / sum(weight))) for w in weight]
-    for v in range(nodes):  # floors of one row may have taken too much
-        over = max(0, sum(sizes) - total)
-        sizes[v] -= min(over, sizes[v] - 1)
+    sizes = [1 + int((total - nodes) * w / sum(weight)) for w in weight]
     sizes[0] += total - sum(sizes)
     return sizes
 

@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import pandas as pd
 from pyspark.sql import SparkSession
 from pyspark.sql import functions as F
 
@@ -10,8 +11,6 @@ from tokenmesh.plans.config import Cfg
 
 def register(spark: SparkSession) -> None:
     """``erdos_renyi(nodes, p, seed)``, ``plan_itinerary(nodes, slots, period, tokens, seed)``, ``predict_proba``, ``vec_sum``, ``token_eta``, ``token_draw``."""
-    import pandas as pd
-
     @F.udtf(returnType="src int, dst int, mean_ms double")
     class ErdosRenyi:
         def eval(self, nodes: int, p: float, seed: int):
