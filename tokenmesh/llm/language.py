@@ -28,7 +28,9 @@ from pyspark.sql import Window as W
 
 from tokenmesh.llm.common import kept_rows, map_rows
 
-PER_LANGUAGE, ROUNDS = 1000, 4
+PER_LANGUAGE, ROUNDS = 1000, 2
+#: Words whose segmentations are held in memory at once.
+TOGETHER = 4000
 MARK, LONG, MEMORY_WORDS = "▁", 40, 400_000
 #: Probabilities are multiplied by e to this per character, which cancels in comparisons and keeps them in range.
 LIFT = 2.5
@@ -121,8 +123,8 @@ def word_scores(lat: Lattice, p: np.ndarray, words: list[str]) -> np.ndarray:
     """Log probability of each word under each language, summed over all segmentations."""
     out = np.empty((len(words), p.shape[1]))
     short = [k for k, w in enumerate(words) if len(w) <= LONG]
-    for a in range(0, len(short), 20_000):
-        part = short[a : a + 20_000]
+    for a in range(0, len(short), TOGETHER):
+        part = short[a : a + TOGETHER]
         some = [words[k] for k in part]
         start, end, piece, starts, odd = lat.edges(some)
         ends = starts + np.array([len(w) + 1 for w in some])
@@ -142,9 +144,9 @@ def fit(lat: Lattice, counts: dict[str, dict[str, int]], rounds: int = ROUNDS) -
         for j, lang in enumerate(langs):
             items = [(w, c) for w, c in counts[lang].items() if len(w) <= LONG]
             seen = np.full(lat.size, 0.01)
-            for a in range(0, len(items), 20_000):
-                some = [w for w, _ in items[a : a + 20_000]]
-                many = np.array([c for _, c in items[a : a + 20_000]], float)
+            for a in range(0, len(items), TOGETHER):
+                some = [w for w, _ in items[a : a + TOGETHER]]
+                many = np.array([c for _, c in items[a : a + TOGETHER]], float)
                 start, end, piece, starts, odd = lat.edges(some)
                 full = _with_bytes(p[:, j : j + 1], lat, odd)
                 last = starts + np.array([len(w) + 1 for w in some])

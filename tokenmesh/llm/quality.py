@@ -72,15 +72,18 @@ class Linear:
 
 def logistic(x: np.ndarray, y: np.ndarray, l2: float = 1e-3, steps: int = 300) -> Linear:
     """Regularised logistic regression, classes weighted equally, by accelerated gradient descent."""
-    weight = np.where(y == 1, 0.5 / max(1, (y == 1).sum()), 0.5 / max(1, (y == 0).sum()))
-    x = np.hstack([x, np.ones((len(x), 1), x.dtype)]).astype(np.float64)
-    rate = 1 / (0.25 * (weight[:, None] * x * x).sum() + l2)
-    w = v = np.zeros(x.shape[1])
+    weight = np.where(y == 1, 0.5 / max(1, (y == 1).sum()), 0.5 / max(1, (y == 0).sum())).astype(np.float32)
+    x = np.ascontiguousarray(x, np.float32)
+    rate = 1 / (0.25 * float(weight @ (np.einsum("ij,ij->i", x, x) + 1)) + l2)
+    w = v = np.zeros(x.shape[1], np.float64)
+    b = c = 0.0
     for k in range(steps):
-        p = 1 / (1 + np.exp(-np.clip(x @ v, -30, 30)))
-        nxt = v - rate * (x.T @ (weight * (p - y)) + l2 * np.append(v[:-1], 0))
-        w, v = nxt, nxt + k / (k + 3) * (nxt - w)
-    return Linear(w[:-1], float(w[-1]))
+        p = 1 / (1 + np.exp(-np.clip(x @ v.astype(np.float32) + c, -30, 30)))
+        slope = (weight * (p - y)).astype(np.float32)
+        nxt, off = v - rate * (slope @ x + l2 * v), c - rate * float(slope.sum())
+        push = k / (k + 3)
+        w, v, b, c = nxt, nxt + push * (nxt - w), off, off + push * (off - b)
+    return Linear(w, b)
 
 
 @dataclass(frozen=True)
@@ -154,7 +157,7 @@ def train(docs: DataFrame, labels: DataFrame, labelled: int = LABELLED, pool: in
     rows = sorted(zip(*(c.to_pylist() for c in rows.columns), strict=True), key=lambda r: (zlib.crc32(str(r[0]).encode()), r))
     if not rows:
         return CoTrained(None, None, np.zeros(3), 0.0)
-    stack = lambda k, t: np.vstack([np.frombuffer(r[k], t) for r in rows]).astype(np.float32)
+    stack = lambda k, t: np.frombuffer(b"".join(r[k] for r in rows), t).reshape(len(rows), -1).astype(np.float32)
     return co_train(stack(2, np.float16), stack(3, np.float32), np.array([r[1] for r in rows]))
 
 
