@@ -74,7 +74,7 @@ def examples(n: int = 1500) -> tuple[np.ndarray, np.ndarray]:
         (0, lambda: f"+1 ({d(3)}) {d(3)}-{d(4)}"), (0, lambda: f"0{d(3)}/{d(6)}"), (1, lambda: f"{word()}.ü{word()}@{word()}.de"), (1, lambda: f"{word()}{d(2)}@{word()}.example.com"), (1, lambda: f"{word()}@{word()}"), (2, lambda: f"DE{d(20)}"), (2, lambda: f"FR{d(12)}{upper(3)}{d(8)}"), (2, lambda: f"GB{d(2)}{upper(4)}{d(14)}"),
     ]
     no = [
-        (0, lambda: d(r.randint(8, 14))), (0, lambda: f"{d(1)}.{d(2)}.{d(1)}.{d(3)}.{d(2)}"), (0, lambda: f"20{d(2)}-0{d(1)}-1{d(1)}"), (0, lambda: f"0{d(1)}/1{d(1)}/20{d(2)}"), (0, lambda: f"{d(1)} {d(3)} {d(3)}.{d(2)}"), (0, lambda: f"978-{d(1)}-{d(2)}-{d(6)}-{d(1)}"), (0, lambda: f"{d(3)}.{d(6)}"), (0, lambda: f"1 2 3 4 {d(1)} {d(1)} {d(1)}"),
+        (0, lambda: d(r.randint(8, 14))), (0, lambda: f"{d(1)}.{d(2)}.{d(1)}.{d(3)}.{d(2)}"), (0, lambda: f"20{d(2)}-0{d(1)}-1{d(1)}"), (0, lambda: f"0{d(1)}/1{d(1)}/20{d(2)}"), (0, lambda: f"{d(1)} {d(3)} {d(3)}.{d(2)}"), (0, lambda: f"978-{d(1)}-{d(2)}-{d(6)}-{d(1)}"), (0, lambda: f"{d(3)}.{d(6)}"), (0, lambda: f"1 2 3 4 {d(1)} {d(1)} {d(1)}"), (0, lambda: " ".join(d(r.randint(2, 4)) for _ in range(r.randint(3, 5)))),
         (1, lambda: f"{{{word()}}}@{d(3)}"), (1, lambda: f"{word()}@{d(2)}.{d(2)}"), (1, lambda: f"--@{word()}"), (2, lambda: f"{upper(2)}{d(2)}{upper(14)}"), (2, lambda: f"{upper(2)}{d(2)}{upper(2)}{d(2)}{upper(9)}"),
     ]
     rows, labels = [], []
