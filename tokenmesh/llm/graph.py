@@ -15,18 +15,22 @@ def _ordered(edges: DataFrame) -> DataFrame:
 def components(edges: DataFrame) -> DataFrame:
     """(node, component) for every node of edges (a, b); a component is named by its smallest node.
 
-    Each round every node points to the smallest node next to it (or itself), pointers are doubled and the
-    edges are drawn between what the ends point to; edges inside a tree vanish. The number of rounds grows
-    with the logarithm of the longest path.
+    Each round every node points to the smallest node next to it (or itself). Pointers are doubled until all show
+    their tree's root, and the edges are drawn between roots; those inside a tree vanish. Every tree has two nodes
+    at least, so the number of rounds, and that of doublings in each, grows with the logarithm of the nodes.
     """
     edges = saved(_ordered(edges))
     labels = None
     while not edges.isEmpty():
         both = edges.union(edges.select("b", "a"))
         near = both.groupBy(F.col("a").alias("node")).agg(F.min("b").alias("p")).select("node", F.least("node", "p").alias("p"))
-        near = saved(near)
-        jump = near.join(near.select(F.col("node").alias("p"), F.col("p").alias("root")), "p").select("node", "root")
-        jump = saved(jump)
+        jump = saved(near.withColumnRenamed("p", "root"))
+        while True:
+            further = jump.join(jump.select(F.col("node").alias("root"), F.col("root").alias("next")), "root").select("node", "root", "next")
+            further = saved(further)
+            jump = further.select("node", F.col("next").alias("root"))
+            if further.where("root <> next").isEmpty():
+                break
         a, b = (jump.select(F.col("node").alias(c), F.col("root").alias(f"r{c}")) for c in "ab")
         edges = saved(_ordered(edges.join(a, "a").join(b, "b").select(F.col("ra").alias("a"), F.col("rb").alias("b"))))
         if labels is None:
