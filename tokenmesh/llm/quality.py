@@ -112,7 +112,7 @@ def co_train(text: np.ndarray, meta: np.ndarray, label: np.ndarray, rounds: int
     free = [(label < 0).copy(), (label < 0).copy()]  # what each view may still be taught
     good, given = float((label == 1).sum() / len(known)), 0
     for _ in range(rounds):
-        models = [logistic(v[y >= 0], y[y >= 0].astype(float)) for v, y in zip(views, labels, strict=True)]
+        models = [logistic(v[y >= 0], y[y >= 0].astype(float), steps=80) for v, y in zip(views, labels, strict=True)]
         for me, other in ((0, 1), (1, 0)):
             z = models[me].odds(views[me])
             left = np.flatnonzero(free[other])
