@@ -7,9 +7,9 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, SparkSession
 
 from tokenmesh import experiments  # noqa: E402
-from tokenmesh.catalog import measures, relational, training  # noqa: E402
+from tokenmesh.catalog import analysis, measures, relational, surroundings, training  # noqa: E402
 
-_groups = (training, measures, relational, experiments)
+_groups = (training, measures, analysis, relational, surroundings, experiments)
 
 
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:

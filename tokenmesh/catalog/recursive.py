@@ -149,14 +149,14 @@ waits AS (SELECT slot, place, k, max(greatest(1, ceil(-mean_ms * ln(1 - {delay})
 lasting AS (SELECT slot, 0 AS act, -1 AS carrier FROM every e WHERE slot + 1 + coalesce((SELECT sum(wait) FROM waits x WHERE x.slot < e.slot), 0) <= {cfg.slots})"""
 
 
-def trained(cfg: Cfg) -> str:
-    """The whole query: rounded coordinates of every reported model."""
+def trained(cfg: Cfg, tail: str | None = None) -> str:
+    """The whole query: rounded coordinates of every reported model, or what ``tail`` selects from the run's parts."""
     seed = f"'{cfg.seed}'"
     parts = [shards_sql(cfg)]
     if cfg.method == "token":
         parts += [itinerary_sql(cfg), draws_sql(cfg), all_slots(cfg)]
         ops = "SELECT slot, 1 AS place, 'merge' AS kind, node AS a, token AS b, NULL::DOUBLE[][] AS mat FROM itinerary WHERE rep = 0"
-    elif cfg.method == "local_only":
+    elif cfg.method in ("local_only", "single_node"):
         parts += [draws_sql(cfg), all_slots(cfg)]
         ops = "SELECT 0 AS slot, 1 AS place, 'none' AS kind, 0 AS a, 0 AS b, NULL::DOUBLE[][] AS mat WHERE false"
     elif cfg.method in ("gossip_sync", "gossip_repeated_mix"):
@@ -182,4 +182,4 @@ legs AS ({step}), lasting AS (SELECT slot, node + 1 AS act, nxt AS carrier FROM
         ops = "SELECT slot, 1 AS place, 'pass' AS kind, node AS a, nxt AS b, NULL::DOUBLE[][] AS mat FROM legs"
     else:
         raise ValueError(f"{cfg.method} has no recursive form")
-    return f"WITH RECURSIVE {', '.join(parts)}, {run_sql(cfg, ops)}\nSELECT 0 AS rep, slots AS slot, which, unnest(range({2 * WIDTH}))::INTEGER AS coord, round(unnest(model), 6) + 0.0 AS value FROM models"
+    return f"WITH RECURSIVE {', '.join(parts)}, {run_sql(cfg, ops)}\n{tail}" if tail else f"WITH RECURSIVE {', '.join(parts)}, {run_sql(cfg, ops)}\nSELECT 0 AS rep, slots AS slot, which, unnest(range({2 * WIDTH}))::INTEGER AS coord, round(unnest(model), 6) + 0.0 AS value FROM models"

@@ -23,6 +23,7 @@ CONFIGS = {
     "train_multi_token_release_lag": SMALL.but(tokens=2, parked="fold_on_release", lag="constant", max_lag=2),
     "train_any_neighbour": SMALL.but(routing="any_neighbour"),
     "train_local_only": SMALL.but(method="local_only"),
+    "train_single_node": SMALL.but(method="single_node", nodes=1),
     "train_server_avg": SMALL.but(method="server_avg", period=6),
     "gossip_sync_h1": SMALL.but(method="gossip_sync", period=1),
     "gossip_sync_h": SMALL.but(method="gossip_sync"),

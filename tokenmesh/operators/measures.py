@@ -112,3 +112,31 @@ def grad_noise(shards: DataFrame, models: np.ndarray, lam: float) -> DataFrame:
 
     sums = partials(shards, models, lam, noise=True).groupBy("model_id", "node").agg(F.sum("gradient_square").alias("s"), F.sum("n").alias("n"))
     return sums.select("model_id", "node", (F.col("s") / F.col("n")).alias("second_moment"))
+
+
+def spread(t, cfg, edges: Edges | None = None) -> DataFrame:
+    """(rep, slot, distance, travelled) of a token run, after every slot.
+
+    The virtual mean is where the start model would be after all nodes' weighted steps. ``distance`` is the weighted squared
+    distance of the nodes' models from it, which the analysis bounds; ``travelled`` its squared distance from the start.
+    """
+    import pandas as pd
+
+    from tokenmesh.operators import replay
+    from tokenmesh.plans.timeline import program
+    from tokenmesh.plans.topology import network
+
+    edges = network(cfg)[0] if edges is None else edges
+    weights, lam = t.weights, t.lam(cfg)
+
+    def one(key: tuple, rows: pd.DataFrame) -> pd.DataFrame:
+        rep, out = int(key[0]), []
+
+        def look(slot: int, run: replay.Run) -> None:
+            virtual = -(run.folded + np.einsum("v,vkd->kd", weights, run.steps))
+            out.append((rep, slot, float(weights @ ((run.m - virtual) ** 2).sum(axis=(1, 2))), float((virtual**2).sum())))
+
+        replay.replay(cfg, program(cfg, edges, weights, rep), weights, lam, *replay._arrays(cfg, rows), rep, at_slot=look)
+        return pd.DataFrame(out, columns=["rep", "slot", "distance", "travelled"])
+
+    return replay.drawn_rows(t, cfg).groupBy("rep").applyInPandas(one, "rep int, slot int, distance double, travelled double")
