@@ -18,7 +18,7 @@ from tokenmesh.sources.tables import saved
 QUERIES, ORACLES = {}, {}
 #: Methods whose small curves are compared, with checkpoints every eight slots.
 CURVES = {"single token": SMALL.but(every=8), "two tokens": SMALL.but(every=8, tokens=2), "local only": SMALL.but(every=8, method="local_only")}
-LEVEL, PENALTY = 0.692, 0.1
+LEVEL, PENALTY = 0.693, 0.1
 
 
 def query(sql: str | None = None):

@@ -95,7 +95,7 @@ def link_means(spark, sf_dir):
 
 @query(f"""{net_sql}, hit AS (SELECT 0 AS k, a.v AS a, b.v AS b, 0.0::DOUBLE AS h FROM nodes a, nodes b
   UNION ALL SELECT k + 1, src, hit.b, CASE WHEN src = hit.b THEN 0.0 ELSE 1 + avg(h) END FROM hit JOIN edges ON dst = hit.a WHERE k < 2000 GROUP BY k, src, hit.b)
-SELECT a, b, round(h, 6) AS steps FROM hit WHERE k = 2000""")
+SELECT a AS src, b AS dst, round(h, 6) AS steps FROM hit WHERE k = 2000""")
 def hitting_times(spark, sf_dir):
     """Expected steps of a random walk between all pairs; SQL iterates what the engine solves."""
     edges, _ = topology.network(NET)
