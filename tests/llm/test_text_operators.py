@@ -78,6 +78,23 @@ def test_chat_round_trip_and_fold(spark):
     random.Random(1).shuffle(rows)
     events = spark.createDataFrame(rows, "conv_id long, seq long, part int, kind string, message long, role string, text string")
     assert [tuple(r) for r in chat.messages(events).orderBy("position").collect()] == [(7, 0, "user", "c"), (7, 1, "assistant", "yes")]
+    turns = chat.rendered(chat.messages(events)).orderBy("position").collect()
+    whole = "".join(r["text"] for r in turns)
+    assert chat.parse(whole) == [("user", "c"), ("assistant", "yes")]
+    assert [r["start"] for r in turns] == [0, len(turns[0]["text"])] and turns[0]["loss_start"] is None
+    assert whole[turns[1]["loss_start"] : turns[1]["loss_end"]] == "yes"
+
+
+def test_chat_output_places_cover_assistant_texts_only(spark):
+    said = [(k // 7, k % 7, ["user", "assistant", "system"][k % 3], t + ["", chat.END, "\\<", "😀"][k % 4]) for k, t in enumerate(some_texts(84, 8, 6))]
+    said += [(50, 0, None, None), (50, 1, "assistant", None)]
+    rows = chat.rendered(spark.createDataFrame(said, "conv_id long, position long, role string, text string")).collect()
+    for conv in {s[0] for s in said}:
+        own = sorted((r for r in rows if r["conv_id"] == conv), key=lambda r: r["position"])
+        whole = "".join(r["text"] for r in own)
+        assert chat.parse(whole) == [(s[2] or "user", s[3] or "") for s in said if s[0] == conv]
+        learnt = [chat.unescape(whole[r["loss_start"] : r["loss_end"]]) for r in own if r["loss_start"] is not None]
+        assert learnt == [s[3] or "" for s in said if s[0] == conv and s[2] == "assistant"]
 
 
 def test_tokens_equal_the_tokenizers_file():

@@ -111,58 +111,101 @@ def messages(events: DataFrame) -> DataFrame:
     return ordered.select("conv_id", "message", "kind", "role", "text").mapInArrow(run, MESSAGES)
 
 
+TURNS = "conv_id long, position long, start long, text string, loss_start long, loss_end long"
 DIGESTS = "conv_id long, n_turns long, turns_sha256 string, loss_chars long, loss_sha256 string, formatted_chars long"
+_INTS = pa.int64()
 
 
-class _Conversation:
-    """Digests of one conversation, fed with its finished turns."""
+def _turns(final: Iterable[tuple]) -> Iterator[tuple]:
+    """Rows of TURNS from (conv_id, role, text) in order: places are code points of the conversation's whole output, and loss covers assistant texts."""
+    conv, position, at = object(), 0, 0
+    for own, role, text in final:
+        if own != conv:
+            conv, position, at = own, 0, 0
+        out = render_turn(role, text)
+        stop = at + len(out)
+        first, last = (stop - len(END) - 1 - len(escape(text)), stop - len(END) - 1) if role == "assistant" else (None, None)
+        yield own, position, at, out, first, last
+        position, at = position + 1, stop
+
+
+def rendered(final: DataFrame) -> DataFrame:
+    """The output itself: a row for each rendered turn of final messages, with its place and its span under the loss mask."""
+    names = [f.split()[0] for f in TURNS.split(", ")]
+    types = [_INTS, _INTS, _INTS, pa.string(), _INTS, _INTS]
+
+    def read(batches):
+        for b in batches:
+            for conv, role, text in zip(*(b.column(c).to_pylist() for c in ("conv_id", "role", "text")), strict=True):
+                yield conv, role or "user", text or ""
+
+    def run(batches):
+        some, size = [], 0
+        for row in _turns(read(batches)):
+            some.append(row)
+            size += len(row[3])
+            if size > 1 << 22 or len(some) == 10_000:
+                yield pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(zip(*some, strict=True), types, strict=True)], names)
+                some, size = [], 0
+        if some:
+            yield pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(zip(*some, strict=True), types, strict=True)], names)
+
+    ordered = final.repartition("conv_id").sortWithinPartitions("conv_id", "position")
+    return ordered.select("conv_id", "role", "text").mapInArrow(run, TURNS)
+
+
+class _Digests:
+    """What is read back from one conversation's output."""
 
     def __init__(self, conv_id):
         self.conv_id, self.n, self.loss, self.chars = conv_id, 0, 0, 0
         self.turns, self.learnt = hashlib.sha256(), hashlib.sha256()
 
-    def add(self, role: str, text: str) -> None:
-        rendered = render_turn(role, text)
-        self.chars += len(rendered)
-        role, text = parse_turn(rendered)  # what is counted is read back from the output
+    def add(self, start: int, out: str, first: int | None, last: int | None) -> None:
+        role, text = parse_turn(out)
         self.n += 1
+        self.chars += len(out)
         self.turns.update(f"{role}\n{text}\n".encode())
-        if role == "assistant":
-            self.loss += len(text)
-            self.learnt.update(text.encode())
+        if first is not None:
+            learnt = unescape(out[first - start : last - start])
+            self.loss += len(learnt)
+            self.learnt.update(learnt.encode())
 
     def row(self) -> tuple:
         return self.conv_id, self.n, self.turns.hexdigest(), self.loss, self.learnt.hexdigest(), self.chars
 
 
-def formatted(turns: DataFrame) -> DataFrame:
-    """Digests of every conversation: its log is folded message by message, so memory holds one message."""
+def _finished(batches) -> Iterator[tuple]:
+    """(conv_id, role, text) of a log whose messages arrive one after another; memory holds one message."""
+    conv, held = None, []
+    for b in batches:
+        for own, kind, role, text in zip(*(b.column(c).to_pylist() for c in ("conv_id", "kind", "role", "text")), strict=True):
+            if kind == "start" and held:
+                yield from ((conv, *m) for m in fold(held))
+                held = []
+            conv = own
+            held.append((kind, 0, role, text))
+    yield from ((conv, *m) for m in fold(held))
 
-    def run(batches):
-        names = [f.strip().split()[0] for f in DIGESTS.split(",")]
-        types = [pa.int64(), pa.int64(), pa.string(), pa.int64(), pa.string(), pa.int64()]
-        state, held, done = None, [], []
 
-        def close():
-            for role, text in fold(held):
-                state.add(role, text)
-            held.clear()
+def formatted(turns: DataFrame) -> DataFrame:
+    """Digests of every conversation's output: its log is folded, rendered and read back message by message."""
+    names = [f.split()[0] for f in DIGESTS.split(", ")]
+    types = [_INTS, _INTS, pa.string(), _INTS, pa.string(), _INTS]
 
-        for b in batches:
-            for conv, kind, role, text in zip(*(b.column(c).to_pylist() for c in ("conv_id", "kind", "role", "text")), strict=True):
-                if kind == "start" and held:
-                    close()
-                if state is None or conv != state.conv_id:
-                    if state is not None:
-                        done.append(state.row())
-                    state = _Conversation(conv)
-                held.append((kind, 0, role, text))
-            if done:
-                yield pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(zip(*done, strict=True), types, strict=True)], names)
-                done = []
-        if state is not None:
-            close()
-            yield pa.RecordBatch.from_arrays([pa.array([c], t) for c, t in zip(state.row(), types, strict=True)], names)
+    def run(batches):
+        state, done = None, []
+        for conv, _, *turn in _turns(_finished(batches)):
+            if state is None or conv != state.conv_id:
+                done += [state.row()] if state is not None else []
+                state = _Digests(conv)
+                if len(done) == 1000:
+                    yield pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(zip(*done, strict=True), types, strict=True)], names)
+                    done = []
+            state.add(*turn)
+        done += [state.row()] if state is not None else []
+        if done:
+            yield pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(zip(*done, strict=True), types, strict=True)], names)
 
     rows = turns.select("conv_id", F.col("turn").alias("seq"), F.coalesce("role", F.lit("user")).alias("role"), F.coalesce("text", F.lit("")).alias("text"))
     ordered = rows.repartition("conv_id").sortWithinPartitions("conv_id", "seq", "role", "text")
