@@ -160,3 +160,16 @@ def test_quality_held_out(spark):
     got = quality.score(docs, model).join(labels.where("doc_id % 2 = 1"), "doc_id").collect()
     good, bad = ([r["keep"] for r in got if r["quality"] == q] for q in (1, 0))
     assert np.mean(good) > 0.95 and np.mean(bad) < 0.6
+
+
+def test_language_sample_is_that_of_smallest_hashes(spark, monkeypatch):
+    from pyspark.sql import functions as F
+
+    docs = spark.range(4000).select(F.col("id").alias("doc_id"), F.concat(F.lit("w"), F.translate(F.col("id").cast("string"), "0123456789", "abcdefghij")).alias("text"), F.when(F.col("id") % 10 == 0, "de").otherwise("en").alias("lang"))
+    got = {}
+    monkeypatch.setattr(language, "lattice", lambda path: None)
+    monkeypatch.setattr(language, "fit", lambda lat, counts, rounds: (got.update(counts), (["de", "en"], None))[1])
+    language.train(docs, "", per_language=50)
+    rows = docs.where(language.fold() != 2).select("lang", "text", F.xxhash64("doc_id").alias("h")).collect()
+    for lang in ("de", "en"):
+        assert set(got[lang]) == {r["text"] for r in sorted((r for r in rows if r["lang"] == lang), key=lambda r: r["h"])[:50]}

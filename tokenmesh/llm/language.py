@@ -179,8 +179,12 @@ class Model:
 def train(docs: DataFrame, vocabulary: str, per_language: int = PER_LANGUAGE, rounds: int = ROUNDS) -> Model:
     """Fit on documents outside fold 2 that have a language and a text."""
     usable = docs.where((fold() != 2) & F.col("lang").isNotNull() & F.col("text").isNotNull())
-    by = W.partitionBy("lang").orderBy(F.xxhash64("doc_id"), "doc_id")
-    ids = usable.select("doc_id", "lang").withColumn("k", F.row_number().over(by)).where(F.col("k") <= per_language).select("doc_id").distinct()
+    # Rows per language set the share of hashes that holds the smallest ones, so that few rows of a language meet in a task.
+    counted = usable.groupBy("lang").agg(F.least(F.lit(1.0), (2 * per_language + 100) / F.count(F.lit(1))).alias("share"))
+    low = usable.select("doc_id", "lang", F.xxhash64("doc_id").alias("h")).join(F.broadcast(counted), "lang")  # a row per language
+    low = low.where(F.col("h").cast("double") <= F.col("share") * 2.0**64 - 2.0**63)
+    by = W.partitionBy("lang").orderBy("h", "doc_id")
+    ids = low.withColumn("k", F.row_number().over(by)).where(F.col("k") <= per_language).select("doc_id").distinct()
 
     def work(cols):
         counts: dict[tuple[str, str], int] = {}
