@@ -13,6 +13,8 @@ from tokenmesh.llm import language, near_duplicates, packing, quality, secrets
 from tokenmesh.llm.common import saved
 from tokenmesh.llm.queries import _tokenizer
 
+#: Word shingles' similarity from which the near-dedup stage takes two documents for copies; op10's contract has its own.
+NEAR = 0.8
 COLUMNS = ("doc_id", "text", "lang", "source", "n_chars")
 
 
@@ -29,8 +31,8 @@ def known_language(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFra
 
 
 def one_of_each_group(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """One document of each group of near duplicates."""
-    return near_duplicates.deduplicated(docs)
+    """One document of each group of near duplicates: five words a shingle, similarity ``NEAR`` or more."""
+    return near_duplicates.deduplicated(docs, similarity=NEAR)
 
 
 def without_secrets(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:

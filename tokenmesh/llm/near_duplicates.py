@@ -32,7 +32,9 @@ from tokenmesh.llm.graph import components
 from tokenmesh.llm.rolling import mix, piece_hashes
 
 WORDS, SIMILARITY = 5, 0.85
-REGISTERS, BAND, BASE, TOP = 192, 6, 1.001, 65_535
+REGISTERS, BASE, TOP = 192, 1.001, 65_535
+#: Probability with which a pair at the threshold may share no band.
+MISSED = 1e-6
 #: Log-likelihood by which the best similarity may exceed that of the threshold (about five standard deviations).
 SLACK = 12.5
 #: Members compared with one leader in one task; members of a small bucket at most; shingles in a family's block.
@@ -104,6 +106,12 @@ def likely_similarity(a: np.ndarray, b: np.ndarray, n_a: np.ndarray, n_b: np.nda
     return best, (top >= threshold - 1e-9) & ((best >= threshold) | (gap <= SLACK))
 
 
+def band_width(similarity: float) -> int:
+    """Registers a band: the most with which a pair at the threshold shares a band, but for a probability of ``MISSED`` at most."""
+    fits = [w for w in range(1, REGISTERS + 1) if (1 - similarity**w) ** (REGISTERS // w) <= MISSED]
+    return max(fits, default=1)
+
+
 SIGNED = "doc_id long, n_shingles long, digest binary, sketch binary"
 
 
@@ -239,7 +247,8 @@ def family_links(members: DataFrame, docs: DataFrame, similarity: float, words:
 
 def links(docs: DataFrame, classes: DataFrame, similarity: float, words: int = WORDS) -> DataFrame:
     """Components (node, component) of the class representatives that are linked with others."""
-    parts = [F.xxhash64(F.lit(k), F.substring("sketch", 1 + 2 * BAND * k, 2 * BAND)) for k in range(REGISTERS // BAND)]
+    width = band_width(similarity)
+    parts = [F.xxhash64(F.lit(k), F.substring("sketch", 1 + 2 * width * k, 2 * width)) for k in range(REGISTERS // width)]
     bands = classes.select("rep", F.explode(F.array(*parts)).alias("band"))
     leaders = bands.groupBy("band").agg(F.min("rep").alias("a"), F.count(F.lit(1)).alias("members")).where("members > 1")
     buckets = saved(bands.join(leaders, "band").select("band", "a", F.col("rep").alias("b"), "members"))
