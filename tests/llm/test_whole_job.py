@@ -2,8 +2,13 @@
 
 import random
 
+import numpy as np
+from tokenmesh import _tokenizer_assets
+
 import corpus_pipeline
-from tokenmesh.llm import near_duplicates
+from tokenmesh.llm import language, near_duplicates, quality
+
+MODEL = _tokenizer_assets.path("piece_bpe_32k.model")
 
 
 def test_near_dedup_stage_links_from_four_fifths_on(spark):
@@ -25,3 +30,16 @@ def test_bands_follow_the_threshold():
     for s in (0.5, 0.7, 0.8, 0.85, 0.9, 0.99):
         w = near_duplicates.band_width(s)
         assert (1 - s**w) ** (near_duplicates.REGISTERS // w) <= near_duplicates.MISSED
+
+
+def test_models_are_fitted_as_far_as_before(monkeypatch):
+    counts = {"de": {"haus": 5, "hausboot": 2, "bootshaus": 1}, "fr": {"maison": 5, "maisons": 2, "raison": 3}}
+    lat = language.lattice(MODEL)
+    given, four = language.fit(lat, counts)[1], language.fit(lat, counts, rounds=4)[1]
+    assert (given == four).all() and not np.allclose(given, language.fit(lat, counts, rounds=2)[1])
+    steps, fitted = [], quality.logistic
+    monkeypatch.setattr(quality, "logistic", lambda x, y, l2=1e-3, steps_=300, **more: (steps.append(more.get("steps", steps_)), fitted(x, y, l2, steps[-1]))[1])
+    rng = np.random.default_rng(3)
+    y = np.arange(90) % 3 - 1
+    quality.co_train(rng.normal(size=(90, 8)) + y[:, None], rng.normal(size=(90, 8)) + y[:, None], y)
+    assert min(steps) >= 300
