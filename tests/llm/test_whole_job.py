@@ -43,3 +43,19 @@ def test_models_are_fitted_as_far_as_before(monkeypatch):
     y = np.arange(90) % 3 - 1
     quality.co_train(rng.normal(size=(90, 8)) + y[:, None], rng.normal(size=(90, 8)) + y[:, None], y)
     assert min(steps) >= 300
+
+
+def test_a_few_wrong_labels_do_not_set_the_threshold():
+    rng = np.random.default_rng(6)
+    y = (rng.random(3000) < 0.85).astype(int)
+    text, meta = (rng.normal(size=(3000, 6)) + 2.5 * np.where(y, 1, -1)[:, None] * (np.arange(6) < 1) for _ in range(2))
+    label = np.where(np.arange(3000) < 1500, y, -1)
+    label[np.flatnonzero((label == 0))[:12]] = 1
+    model = quality.co_train(text, meta, label)
+    kept, later = model.score(text, meta) >= model.threshold, np.arange(3000) >= 1500
+    assert kept[later & (y == 1)].mean() > 0.95 and kept[later & (y == 0)].mean() < 0.05
+
+
+def test_best_cut_is_that_of_least_balanced_error():
+    assert quality.best_cut(np.array([0.1, 0.2, 0.3, 0.9, 0.05, 0.8]), np.array([0, 0, 0, 1, 1, 1])) == 0.55
+    assert quality.best_cut(np.array([0.4, 0.6, 0.1]), np.array([1, 1, 0])) == 0.25

@@ -2,15 +2,17 @@
 
 The text view sees hashed byte trigrams of the whole text. The metadata view sees source, language, length
 and layout statistics (shares of character classes, compressibility). Both start from the same labelled sample; in
-every round each view labels the unlabelled documents it is surest of for the other one. The views are then
-calibrated (Platt) and combined on labelled documents that neither was trained on, and all documents scored.
+every round each view labels the unlabelled documents it is surest of for the other one. This is done once for each
+of ``FOLDS`` parts of the sample, which is left out then; a view's model is the mean of these. On the scores of all
+labelled documents by models that were not trained on them, the views are calibrated (Platt) and combined, and the
+threshold with the least balanced error is chosen. Then all documents are scored.
 
 The labelled sample and the unlabelled pool are bounded by ``labelled`` and ``pool`` (those with the smallest
 hashes of doc_id); scoring covers all documents and whole texts.
 
 Defined results: null texts are empty; null metadata is a value of its own; null n_chars is the text's length;
-null labels are ignored, and a document with several labels has their largest. With no label of one of the
-classes every score is 1 and everything is kept. Repeated rows get equal scores, an empty table no rows.
+null labels are ignored, and a document with several labels has their largest. With fewer than two labels of
+one of the classes every score is 1 and everything is kept. Repeated rows get equal scores, an empty table no rows.
 """
 
 from __future__ import annotations
@@ -25,9 +27,8 @@ from pyspark.sql import functions as F
 from tokenmesh.llm.common import kept_rows, map_rows, whole_text
 
 LABELLED, POOL, ROUNDS, EACH = 3000, 3000, 5, 100
-BUCKETS = 2048
-#: Of the good documents in the calibration fold, the share that the threshold must keep.
-KEEP = 0.998
+#: Folds of the labelled sample; each is scored by models that did not see it.
+BUCKETS, FOLDS = 2048, 3
 _CLASS = np.zeros(256, np.int64)  # layout classes of bytes: other, letter, upper, digit, space, line end, sign, sentence sign, high
 for _k, _chars in enumerate((b"abcdefghijklmnopqrstuvwxyz", b"ABCDEFGHIJKLMNOPQRSTUVWXYZ", b"0123456789", b" ", b"\n\r", b"!#$%&*|~^<>{}[]=+\\@_", b".,;:?'\"()-/", bytes(range(128, 256))), 1):
     _CLASS[list(_chars)] = _k
@@ -101,16 +102,11 @@ class CoTrained:
         return 1 / (1 + np.exp(-np.clip(z, -30, 30)))
 
 
-def co_train(text: np.ndarray, meta: np.ndarray, label: np.ndarray, rounds: int = ROUNDS, each: int = EACH) -> CoTrained:
-    """label: 1 good, 0 bad, -1 unlabelled. A third of the labelled rows, in the order given, is kept for calibration."""
-    known = np.flatnonzero(label >= 0)
-    fold = np.isin(np.arange(len(label)), known[::3])
-    if len(set(label[fold])) < 2 or len(set(label[known[~fold[known]]])) < 2:
-        return CoTrained(None, None, np.zeros(3), 0.0)
-    views = [text, meta]
-    labels = [np.where(fold, -1, label), np.where(fold, -1, label)]
-    free = [(label < 0).copy(), (label < 0).copy()]  # what each view may still be taught
-    good, given = float((label == 1).sum() / len(known)), 0
+def _taught(text: np.ndarray, meta: np.ndarray, label: np.ndarray, rounds: int, each: int) -> tuple[list[Linear], int]:
+    """Models of both views after they have taught each other, and the number of labels given."""
+    views, labels = [text, meta], [label.copy(), label.copy()]
+    free = [(label == -1).copy(), (label == -1).copy()]  # what each view may still be taught
+    good, given = float((label == 1).sum() / (label >= 0).sum()), 0
     for _ in range(rounds):
         models = [logistic(v[y >= 0], y[y >= 0].astype(float)) for v, y in zip(views, labels, strict=True)]
         for me, other in ((0, 1), (1, 0)):
@@ -122,20 +118,41 @@ def co_train(text: np.ndarray, meta: np.ndarray, label: np.ndarray, rounds: int
                 labels[other][sure] = y
                 free[other][sure] = False
                 given += len(sure)
-    models = [logistic(v[y >= 0], y[y >= 0].astype(float)) for v, y in zip(views, labels, strict=True)]
-    z = np.column_stack([m.odds(v[fold]) for m, v in zip(models, views, strict=True)])
-    y = label[fold]
+    return [logistic(v[y >= 0], y[y >= 0].astype(float)) for v, y in zip(views, labels, strict=True)], given
+
+
+def best_cut(score: np.ndarray, y: np.ndarray) -> float:
+    """The threshold with the least balanced error, in the middle between two scores."""
+    cuts, at = np.unique(np.append(score, 0), return_inverse=True)
+    good, bad = (np.bincount(at[:-1], y == c, len(cuts))[::-1].cumsum()[::-1] / max(1, (y == c).sum()) for c in (1, 0))
+    k = int(np.argmax(np.round(good - bad, 12)))
+    return float((cuts[k] + cuts[max(0, k - 1)]) / 2)
+
+
+def co_train(text: np.ndarray, meta: np.ndarray, label: np.ndarray, rounds: int = ROUNDS, each: int = EACH) -> CoTrained:
+    """label: 1 good, 0 bad, -1 unlabelled. Labelled rows are dealt to ``FOLDS`` folds by class, in the order given."""
+    known = np.flatnonzero(label >= 0)
+    if min((label == 1).sum(), (label == 0).sum()) < 2:
+        return CoTrained(None, None, np.zeros(3), 0.0)
+    fold = np.full(len(label), -1)
+    for c in (0, 1):
+        own = np.flatnonzero(label == c)
+        fold[own] = np.arange(len(own)) % FOLDS
+    out, pairs, given = np.zeros((len(label), 2)), [], 0
+    for f in range(FOLDS):
+        held = fold == f
+        models, some = _taught(text, meta, np.where(held, -2, label), rounds, each)  # -2: neither learned nor taught
+        out[held] = np.column_stack([m.odds(v[held]) for m, v in zip(models, (text, meta), strict=True)])
+        pairs.append(models)
+        given += some
+    views = [Linear(np.mean([p[k].w for p in pairs], axis=0), float(np.mean([p[k].b for p in pairs]))) for k in (0, 1)]
+    z, y = out[known], label[known]
     single = [logistic(z[:, k : k + 1], y.astype(float), 1e-4, 500) for k in (0, 1)]  # Platt scaling of each view
     stacked = np.column_stack([m.odds(z[:, k : k + 1]) for k, m in enumerate(single)])
     both = logistic(stacked, y.astype(float), 1e-4, 500)
     joint = np.array([both.w[0] * single[0].w[0], both.w[1] * single[1].w[0], both.b + both.w[0] * single[0].b + both.w[1] * single[1].b])
-    model = CoTrained(*models, joint, 0.0, given)
-    s = model.score(text[fold], meta[fold])
-    cuts = np.unique(np.append(s, 0))
-    right = [((s[y == 1] >= c).mean() >= KEEP, (s[y == 0] < c).mean(), -c) for c in cuts]
-    best = max((r for r in right if r[0]), key=lambda r: r[1:])
-    below = s[s < -best[2]]
-    return CoTrained(*models, joint, float((-best[2] + (below.max() if len(below) else 0)) / 2), given)
+    s = 1 / (1 + np.exp(-np.clip(np.column_stack([z, np.ones(len(z))]) @ joint, -30, 30)))
+    return CoTrained(*views, joint, best_cut(s, y), given)
 
 
 COLUMNS = ("doc_id", "source", "lang", "n_chars")
