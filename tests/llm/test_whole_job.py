@@ -1,12 +1,14 @@
 """Cases that a shortened job would miss."""
 
 import random
+import zlib
 
 import numpy as np
 from tokenmesh import _tokenizer_assets
+from tokenizers import Tokenizer
 
 import corpus_pipeline
-from tokenmesh.llm import language, near_duplicates, quality
+from tokenmesh.llm import language, near_duplicates, packing, quality
 
 MODEL = _tokenizer_assets.path("piece_bpe_32k.model")
 
@@ -59,3 +61,15 @@ def test_a_few_wrong_labels_do_not_set_the_threshold():
 def test_best_cut_is_that_of_least_balanced_error():
     assert quality.best_cut(np.array([0.1, 0.2, 0.3, 0.9, 0.05, 0.8]), np.array([0, 0, 0, 1, 1, 1])) == 0.55
     assert quality.best_cut(np.array([0.4, 0.6, 0.1]), np.array([1, 1, 0])) == 0.25
+
+
+def test_packed_ids_are_those_of_the_tokenizer_as_loaded(spark):
+    t = Tokenizer.from_file(_tokenizer_assets.path("byte_bpe_50k.json"))
+    r = random.Random(9)
+    bits = ["<|endoftext|>", "<|endoftext|", "|>", "<", "hello", " ", "  ", "\n", "don't", "12", "日", "é", " x"]
+    texts = ["hello <|endoftext|> world", "<|endoftext|>", "<|endoftext|><|endoftext|>  a", "a  <|endoftext|>", *("".join(r.choice(bits) for _ in range(r.randint(0, 12))) for _ in range(500))]
+    docs = spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string")
+    got = {row["doc_id"]: (row["length"], row["ids_crc32"]) for row in packing.pieces(docs, _tokenizer_assets.path("byte_bpe_50k.tiktoken")).collect()}
+    for k, text in enumerate(texts):
+        ids = [*t.encode(text, add_special_tokens=False).ids, packing.END_ID]
+        assert got[k] == (len(ids), zlib.crc32(np.array(ids, "<u4").tobytes())), text

@@ -1,7 +1,7 @@
 """Best-fit packing of documents into sequences of a fixed number of tokens.
 
 Documents are tokenised (byte-level BPE; the public rank file of the same vocabulary gives the ids of the
-``tokenizers`` file several times faster) and end with the end id. Only documents longer than a sequence
+``tokenizers`` file several times faster; added tokens in a text are one id each, as there) and end with the end id. Only documents longer than a sequence
 are cut, so that all pieces but the first are full. Pieces are placed online: a fixed number of bins is open,
 a bitset keyed by free space finds the fullest one that still takes the piece, and when none does and all
 bins are in use, the fullest one closes. Every bin is one sequence.
@@ -16,6 +16,8 @@ An empty table gives no rows; columns besides doc_id and text are not read.
 from __future__ import annotations
 
 import base64
+import json
+import os
 import zlib
 
 import numpy as np
@@ -30,14 +32,16 @@ _encodings: dict[str, object] = {}
 
 
 def encoding(rank_path: str):
-    """The byte-level BPE of a public rank file; special tokens' strings are ordinary text."""
+    """The byte-level BPE of a public rank file, with the special tokens of the ``tokenizers`` file beside it."""
     if rank_path not in _encodings:
         from tokenmesh import _tokenizer_assets
         import tiktoken
 
         with open(rank_path, "rb") as f:
             ranks = {base64.b64decode(a): int(b) for a, b in map(bytes.split, f)}
-        _encodings[rank_path] = tiktoken.Encoding("public", pat_str=_tokenizer_assets.PATTERN, mergeable_ranks=ranks, special_tokens={})
+        with open(os.path.splitext(rank_path)[0] + ".json", encoding="utf-8") as f:
+            special = {t["content"]: t["id"] for t in json.load(f)["added_tokens"]}
+        _encodings[rank_path] = tiktoken.Encoding("public", pat_str=_tokenizer_assets.PATTERN, mergeable_ranks=ranks, special_tokens=special)
     return _encodings[rank_path]
 
 
@@ -93,7 +97,7 @@ def pieces(docs: DataFrame, rank_path: str, size: int = SEQUENCE, end_id: int =
         def work(cols):
             rows = []
             for doc_id, text in zip(*cols, strict=True):
-                ids = np.append(encode(text, disallowed_special=()), end_id).astype("<u4")
+                ids = np.append(encode(text, allowed_special="all"), end_id).astype("<u4")
                 rows += [(doc_id, k, s, n, zlib.crc32(ids[s : s + n].tobytes())) for k, (s, n) in enumerate(cut(len(ids), size))]
             return list(zip(*rows, strict=True))
 
