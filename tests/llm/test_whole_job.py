@@ -8,7 +8,7 @@ from tokenmesh import _tokenizer_assets
 from tokenizers import Tokenizer
 
 import corpus_pipeline
-from tokenmesh.llm import language, near_duplicates, packing, quality
+from tokenmesh.llm import language, near_duplicates, packing, quality, secrets
 
 MODEL = _tokenizer_assets.path("piece_bpe_32k.model")
 
@@ -73,3 +73,14 @@ def test_packed_ids_are_those_of_the_tokenizer_as_loaded(spark):
     for k, text in enumerate(texts):
         ids = [*t.encode(text, add_special_tokens=False).ids, packing.END_ID]
         assert got[k] == (len(ids), zlib.crc32(np.array(ids, "<u4").tobytes())), text
+
+
+def test_long_credentials_are_linked_with_what_stands_behind_them(spark):
+    token, ident, url = "aB3dE6gH9jK2mN5pQ8sT1vW4" * 20, "ABCDEFGH12345678", "https://db.example.com/" + "x" * 400
+    texts = [f"{token} {ident}", f"{token} {ident} {url}", f"{ident} {token}", f"{token}{' ' * 160}{ident}", f"{token}{' ' * 161}{ident}", f"{ident}{' ' * 161}{token}", token, f"{token} {url}"]
+    docs = spark.createDataFrame([(k, t, "en", "s", len(t)) for k, t in enumerate(texts)], "doc_id long, text string, lang string, source string, n_chars long")
+    got = {r["doc_id"]: [s.split(":")[0] for s in r["spans"].split(",") if s] for r in secrets.scan(docs).collect()}
+    both = ["identifier", "token"]
+    assert [sorted(got[k]) for k in range(8)] == [both, ["endpoint", *both], both, both, [], [], [], ["token"]]
+    left = {r["doc_id"]: r["text"] for r in secrets.masked(docs).collect()}
+    assert left[0] == "[token] [identifier]" and left[4] == texts[4]

@@ -2,8 +2,8 @@
 
 Strong patterns (assigned values, access identifiers, long hexadecimal runs) always count. Weak candidates, which
 alone are too common to report, count only together: a mixed-case token near an identifier or an endpoint, an
-identifier-like token near a secret, an endpoint near both. The parts are joined by intervals: starts at
-most ``SCOPE`` code points apart, met in buckets of that width.
+identifier-like token near a secret, an endpoint near both. The parts are joined by intervals: gaps of at
+most ``SCOPE`` code points between spans, which meet in all buckets of that width that they touch.
 
 Defined results: a null text is the empty text; documents without a finding have counts 0 and empty lists; repeated rows
 have repeated results; rows with a null doc_id are scanned too; an empty table gives no rows; other columns are not read.
@@ -55,11 +55,12 @@ def parts(docs: DataFrame) -> DataFrame:
 
 
 def _near(these: DataFrame, those: DataFrame) -> DataFrame:
-    """The spans of the first table that have one of the second within the scope."""
-    bucket = F.floor(F.col("start") / SCOPE)
-    left = these.withColumn("bucket", bucket)
-    right = those.select(F.col("key").alias("k"), F.col("start").alias("s"), F.explode(F.array(bucket - 1, bucket, bucket + 1)).alias("b"))
-    return left.join(right, (left["key"] == right["k"]) & (left["bucket"] == right["b"]) & (F.abs(left["start"] - right["s"]) <= SCOPE), "left_semi").drop("bucket")
+    """The spans of the first table that have one of the second within the scope: the gap between them, if any, is that at most."""
+    dealt = lambda more: F.explode(F.sequence(F.floor(F.col("start") / SCOPE) - more, F.floor(F.col("end") / SCOPE) + more))
+    left = these.withColumn("bucket", dealt(0))
+    right = those.select(F.col("key").alias("k"), F.col("start").alias("s"), F.col("end").alias("e"), dealt(1).alias("b"))
+    near = (left["start"] - right["e"] <= SCOPE) & (right["s"] - left["end"] <= SCOPE)
+    return left.join(right, (left["key"] == right["k"]) & (left["bucket"] == right["b"]) & near, "left_semi").drop("bucket").distinct()
 
 
 def linked(found: DataFrame) -> DataFrame:
