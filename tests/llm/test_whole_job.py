@@ -8,6 +8,7 @@ from tokenmesh import _tokenizer_assets
 from tokenizers import Tokenizer
 
 import corpus_pipeline
+from tokenmesh import experiments
 from tokenmesh.llm import language, near_duplicates, packing, quality, secrets
 
 MODEL = _tokenizer_assets.path("piece_bpe_32k.model")
@@ -84,3 +85,12 @@ def test_long_credentials_are_linked_with_what_stands_behind_them(spark):
     assert [sorted(got[k]) for k in range(8)] == [both, ["endpoint", *both], both, both, [], [], [], ["token"]]
     left = {r["doc_id"]: r["text"] for r in secrets.masked(docs).collect()}
     assert left[0] == "[token] [identifier]" and left[4] == texts[4]
+
+
+def test_hundred_nodes_compare_all_methods(monkeypatch):
+    asked = {}
+    monkeypatch.setattr(experiments, "sharded", lambda spark, sf_dir, name, cfg, *_: (None, cfg))
+    monkeypatch.setattr(experiments, "compare", lambda t, cfgs: asked.update(cfgs))
+    monkeypatch.setattr(experiments.measures, "error_bars", lambda curves: curves)
+    experiments.hundred(None, "")
+    assert asked.keys() == experiments.METHODS.keys() and {c.nodes for c in asked.values()} == {100}

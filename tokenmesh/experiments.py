@@ -52,8 +52,7 @@ def skewed(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 def hundred(spark: SparkSession, sf_dir: str) -> DataFrame:
     """A hundred nodes, skewed shards of the planted task."""
-    few = {m: METHODS[m] for m in ("single token", "sync gossip H=200", "async gossip", "uniform walk")}
-    return figure(spark, sf_dir, "planted", True, BASE.but(nodes=100, slots=600, every=200, reps=2), 0.97, few)
+    return figure(spark, sf_dir, "planted", True, BASE.but(nodes=100, slots=600, every=200, reps=2), 0.97)
 
 
 def several_tokens(spark: SparkSession, sf_dir: str, counts: tuple[int, ...] = (1, 2, 4, 8)) -> DataFrame:
