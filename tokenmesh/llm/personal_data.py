@@ -42,16 +42,15 @@ def _count(v: Column, drop: str) -> Column:
     return F.char_length(F.regexp_replace(v, drop, ""))
 
 
-def features(text: Column, kind: int, s: Column) -> list[Column]:
-    """Numbers that the trees look at, of a placed candidate."""
-    v = s["value"]
-    before = F.lower(F.substring(text, F.greatest(s["start"] - CONTEXT, F.lit(0)) + 1, F.least(s["start"], F.lit(CONTEXT))))
+def features(kind: int, s: Column) -> list[Column]:
+    """Numbers that the trees look at, of a candidate placed with its context."""
+    v, before = s["value"], F.lower(s["before"])
     groups = F.filter(F.split(v, "[^0-9]+", -1), lambda g: g != "")
     flag = lambda c: c.cast("int")
     return [
         F.lit(kind), F.char_length(v), _count(v, "[^0-9]"), _count(v, "[A-Za-z0-9]"), flag(v.startswith("+")), _count(v, "[^.]"), F.size(groups),
         F.coalesce(F.array_max(F.transform(groups, F.char_length)), F.lit(0)), flag(before.rlike(CUE)), flag(before.rlike(OTHER)),
-        flag(F.substring(before, -1, 1).rlike("[a-z0-9]")), flag(F.substring(text, s["end"] + 1, F.lit(1)).rlike("[A-Za-z0-9]")), _count(v, "[^/]"),
+        flag(F.substring(before, -1, 1).rlike("[a-z0-9]")), flag(s["after"].rlike("[A-Za-z0-9]")), _count(v, "[^/]"),
     ]
 
 
@@ -168,14 +167,14 @@ def scan(docs: DataFrame) -> DataFrame:
     rows = rows.select("doc_id", "text", *(p.matches(text).alias(f"m_{p.name}") for p in kinds))
     # Only numbers of 16 digits and more can be cards; the others need no place.
     rows = rows.withColumn("m_card", F.when(F.exists("m_card", lambda m: F.char_length(m) >= 16), F.col("m_card")).otherwise(F.slice("m_card", 1, 0)))
-    rows = rows.select("doc_id", "text", *(p.placed(text, F.col(f"m_{p.name}")).alias(p.name) for p in kinds))
+    rows = rows.select("doc_id", "text", *(p.placed(text, F.col(f"m_{p.name}"), CONTEXT if p in GENERATED else 0).alias(p.name) for p in kinds))
     tagged = lambda p, s: F.struct(F.lit(p.name).alias("kind"), F.lit(ORDER[p.name]).alias("ord"), s["start"].alias("start"), s["end"].alias("end"))
     checked = lambda p: F.transform(F.filter(p.name, lambda s: _valid(p.name, s)), lambda s: tagged(p, s)).alias(p.name)
     base = [checked(p) for p in BASE]
     cuts = model()[1]
 
     def judged(k: int, p: Pattern) -> Column:
-        seen = F.transform(p.name, lambda s: F.struct(tagged(p, s).alias("span"), F.array(*(f.cast("double") for f in features(text, k, s))).alias("f")))
+        seen = F.transform(p.name, lambda s: F.struct(tagged(p, s).alias("span"), F.array(*(f.cast("double") for f in features(k, s))).alias("f")))
         return seen.alias(p.name)
 
     rows = rows.select("doc_id", *base, *(judged(k, p) for k, p in enumerate(GENERATED)))

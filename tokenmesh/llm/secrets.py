@@ -6,7 +6,8 @@ identifier-like token near a secret, an endpoint near both. The parts are joined
 most ``SCOPE`` code points between spans, which meet in all buckets of that width that they touch.
 
 Defined results: a null text is the empty text; documents without a finding have counts 0 and empty lists; repeated rows
-have repeated results; rows with a null doc_id are scanned too; an empty table gives no rows; other columns are not read.
+have repeated results; rows with a null doc_id are scanned too; an empty table gives no rows; other columns are not read
+(``masked`` keeps them, whatever their names). Rows meet their linked spans by an md5 digest of doc_id and text.
 """
 
 from __future__ import annotations
@@ -17,11 +18,13 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from tokenmesh.llm.common import saved, whole_text
-from tokenmesh.llm.scanning import Pattern, listed, run_of
+from tokenmesh.llm.scanning import Pattern, cut, listed, run_of, running
 
 SCOPE = 160
 _ASSIGN = r"""(?i:password|passwd|secret|token|api_?key)["']?\x20*[:=]\x20*["']?([A-Za-z0-9+/_.=-]+)"""
-ASSIGN = Pattern("assign", _ASSIGN.replace(r"\x20*", r"\x20*+").replace("-]+)", "-]++)"), _ASSIGN)
+#: The same for engines whose ``(?i)`` knows more letters than A-Z.
+_ASSIGN_SQL = _ASSIGN.replace("(?i:", "(?:").replace("password|passwd|secret|token|api_?key", "|".join("".join(f"[{c.upper()}{c}]" if c.isalpha() else c for c in w) for w in ("password", "passwd", "secret", "token", "api_?key")))
+ASSIGN = Pattern("assign", _ASSIGN.replace(r"\x20*", r"\x20*+").replace("-]+)", "-]++)"), _ASSIGN_SQL)
 ACCESS = Pattern("access", "AKIA[A-Z0-9]{12,}+", "AKIA[A-Z0-9]{12,}", "AKIA")
 HEX = Pattern("hex", *run_of("0-9a-f", 32))
 IDENTIFIER = Pattern("identifier", *run_of("A-Z0-9", 16))
@@ -43,10 +46,14 @@ def _kept(kind: str, s: Column) -> Column:
     return F.lit(True)
 
 
+def _key(doc_id: Column, text: Column) -> Column:
+    return F.md5(F.concat(F.coalesce(doc_id.cast("string"), F.lit("")), F.lit("|"), text))
+
+
 def parts(docs: DataFrame) -> DataFrame:
     """(doc_id, key, and an array of (kind, ord, start, end) for each pattern) of every document."""
     rows = docs.select("doc_id", whole_text().alias("text"))
-    rows = rows.select("doc_id", F.xxhash64("doc_id", "text").alias("key"), "text", *(p.matches(F.col("text")).alias(f"m_{p.name}") for p in PATTERNS))
+    rows = rows.select("doc_id", _key(F.col("doc_id"), F.col("text")).alias("key"), "text", *(p.matches(F.col("text")).alias(f"m_{p.name}") for p in PATTERNS))
     checked = lambda p: F.filter(p.placed(F.col("text"), F.col(f"m_{p.name}")), lambda s: _kept(p.name, s)).alias(p.name)
     spans = [checked(p) for p in PATTERNS]
     rows = rows.select("doc_id", "key", *spans)
@@ -88,29 +95,28 @@ def masked(docs: DataFrame) -> DataFrame:
     some = found.select("key", F.concat("assign", "access", "hex").alias("spans")).where(F.size("spans") > 0).dropDuplicates(["key"])
     weak = linked(found).groupBy("key").agg(F.collect_list(F.struct("kind", "ord", "start", "end")).alias("weak"))
     spans = some.join(weak, "key", "full").select("key", F.concat(F.coalesce("spans", F.slice("weak", 1, 0)), F.coalesce("weak", F.slice("spans", 1, 0))).alias("spans"))
-    by_place = F.array_sort(F.transform("spans", lambda s: F.struct(s["start"], s["ord"], s["end"], s["kind"])))
-    text = F.coalesce("text", F.lit(""))
-    zero = F.struct(F.lit(0).alias("at"), F.lit("").alias("out"))
-
-    def step(acc: Column, s: Column) -> Column:
-        mark = F.concat(acc["out"], F.substring(text, acc["at"] + 1, F.greatest(s["start"] - acc["at"], F.lit(0))), F.when(s["start"] < acc["at"], "").otherwise(F.concat(F.lit("["), s["kind"], F.lit("]"))))
-        return F.struct(F.greatest(acc["at"], s["end"]).alias("at"), mark.alias("out"))
-
-    whole = F.aggregate(by_place, zero, step, lambda acc: F.concat(acc["out"], F.substring(text, acc["at"] + 1, F.char_length(text))))
-    rows = docs.withColumn("_key", F.xxhash64("doc_id", text)).join(spans.select(F.col("key").alias("_key"), "spans"), "_key", "left")
-    new = F.when(F.col("spans").isNull(), F.col("text")).otherwise(whole)
-    out = rows.withColumn("text", new).withColumn("n_chars", F.when(F.col("spans").isNull(), F.col("n_chars")).otherwise(F.char_length("text").cast("long")))
-    return out.select(*docs.columns)
+    rows = docs.select(_key(docs["doc_id"], F.coalesce(docs["text"], F.lit(""))).alias("key"), F.struct(*(docs[f"`{c}`"] for c in docs.columns)).alias("row"))
+    rows = rows.join(spans, "key", "left").select("row", F.array_sort(F.transform("spans", lambda s: F.struct(s["start"], s["ord"], s["end"], s["kind"]))).alias("spans"))
+    rows = rows.withColumn("done", running(F.transform("spans", lambda s: s["end"]), F.greatest))  # how far the spans before reach
+    text, fresh = F.coalesce("row.text", F.lit("")), lambda k: F.get("spans", k)["start"] >= F.get("done", k)
+    heads = F.filter(F.sequence(F.lit(0), F.size("spans") - 1), fresh)  # the first span of each stretch
+    rows = rows.withColumn("heads", F.when(F.col("spans").isNotNull(), heads))
+    left = cut(text, F.transform("heads", lambda k: F.get("done", k)), F.transform("heads", lambda k: F.get("spans", k)["start"]))
+    tail = F.get(cut(text, F.array(F.array_max(F.transform("spans", lambda s: s["end"]))), F.array(F.char_length(text))), F.lit(0))
+    marks = F.zip_with(left, "heads", lambda t, k: F.concat(t, F.lit("["), F.get("spans", k)["kind"], F.lit("]")))
+    rows = rows.withColumn("new", F.when(F.col("spans").isNotNull(), F.concat(F.array_join(marks, ""), tail)))
+    put = {"text": F.coalesce("new", "row.text"), "n_chars": F.when(F.col("new").isNull(), F.col("row.n_chars")).otherwise(F.char_length("new").cast("long"))}
+    return rows.select(*(put[c].alias(c) if c in put else F.col(f"row.`{c}`") for c in docs.columns))
 
 
 def oracle() -> str:
-    assign = _ASSIGN.replace("'", "''")
+    assign = _ASSIGN_SQL.replace("'", "''")
     kept = {
         "assign": f"length(regexp_extract(value, '{assign}', 1)) >= 8",
         "identifier": "length(value) <= 32 AND regexp_matches(value, '[A-Z]') AND regexp_matches(value, '[0-9]') AND NOT starts_with(value, 'AKIA')",
         "token": "regexp_matches(value, '[A-Z]') AND regexp_matches(value, '[a-z]') AND regexp_matches(value, '[0-9]')",
     }
-    near = lambda kinds: f"EXISTS (SELECT 1 FROM spans o WHERE o.rid = s.rid AND o.kind IN ({kinds}) AND abs(o.start - s.start) <= {SCOPE})"
+    near = lambda kinds: f"EXISTS (SELECT 1 FROM spans o WHERE o.rid = s.rid AND o.kind IN ({kinds}) AND o.start - s.stop <= {SCOPE} AND s.start - o.stop <= {SCOPE})"
     secret, ident = near("'token', 'assign', 'hex'"), near("'identifier', 'access'")
     return f"""
 WITH texts AS (SELECT row_number() OVER () AS rid, doc_id, coalesce(text, '') AS text FROM documents),
