@@ -1,11 +1,13 @@
 import hashlib
 import random
+import zlib
 from collections import defaultdict
 from itertools import pairwise
 
 import numpy as np
 from tokenmesh import _tokenizer_assets
 import pytest
+import sentencepiece
 from tokenizers import Tokenizer
 
 from tests.conftest import SF
@@ -13,6 +15,7 @@ from tokenmesh.llm import chat, fingerprints, language, packing, piece_codec, qu
 from tokenmesh.llm.queries import QUERIES
 
 MODEL = _tokenizer_assets.path("piece_bpe_32k.model")
+SP = sentencepiece.SentencePieceProcessor(model_file=MODEL)
 ALPHABET = "aebtnsiTH ▁\n\t日é😀<>|0́ "
 
 
@@ -26,18 +29,14 @@ def documents(spark, sf="0.001"):
 
 
 def test_pieces_equal_the_library():
-    import sentencepiece
-
-    sp, own = sentencepiece.SentencePieceProcessor(model_file=MODEL), piece_codec.PieceCodec(MODEL)
+    sp, own = SP, piece_codec.PieceCodec(MODEL)
     for t in [*some_texts(3000), "", "    " * 50 + "x", "a" * 3000, "ab" * 2000, "\0a", "<s></s><0x0A>", "antidisestablishmentarianism " * 20]:
         ids = sp.encode(t, add_eos=True)
         assert own.encode(t) == ids and own.decode(ids) == sp.decode(ids)
 
 
 def test_piece_query(spark):
-    import sentencepiece
-
-    sp = sentencepiece.SentencePieceProcessor(model_file=MODEL)
+    sp = SP
     got = {r["doc_id"]: r for r in QUERIES["op2_sentencepiece"](spark, SF["0.001"]).collect()}
     for d in documents(spark).collect():
         ids = sp.encode(d["text"] or "", add_eos=True)
@@ -99,10 +98,9 @@ def test_chat_output_places_cover_assistant_texts_only(spark):
 
 def test_tokens_equal_the_tokenizers_file():
     t = Tokenizer.from_file(_tokenizer_assets.path("byte_bpe_50k.json"))
-    t.encode_special_tokens = True
     e = packing.encoding(_tokenizer_assets.path("byte_bpe_50k.tiktoken"))
-    for text in [*some_texts(3000, 60, 6), "<|endoftext|>", "a" * 5000, " " * 3000, "don't I'll 123 ½ ²³ ٣"]:
-        assert e.encode_ordinary(text) == t.encode(text, add_special_tokens=False).ids
+    for text in [*some_texts(3000, 60, 6), "<|endoftext|>", "a <|endoftext|> b", "a" * 5000, " " * 3000, "don't I'll 123 ½ ²³ ٣"]:
+        assert e.encode(text, allowed_special="all") == t.encode(text, add_special_tokens=False).ids
 
 
 def test_packing_is_gapless_and_tight(spark):
@@ -133,7 +131,7 @@ def test_forward_equals_all_segmentations(word):
     rng = np.random.default_rng(2)
     p = rng.random((lat.size, 2))
     p /= p.sum(axis=0)
-    start, end, piece, _, odd = lat.edges([word])
+    start, end, piece, _, odd = lat.edges([language.MARK + word])
     full = language._with_bytes(p, lat, odd)
     ways = defaultdict(list)
     for s, e, i in zip(start, end, piece, strict=True):
@@ -159,17 +157,137 @@ def test_quality_held_out(spark):
     assert model.exchanged > 0
     got = quality.score(docs, model).join(labels.where("doc_id % 2 = 1"), "doc_id").collect()
     good, bad = ([r["keep"] for r in got if r["quality"] == q] for q in (1, 0))
-    assert np.mean(good) > 0.95 and np.mean(bad) < 0.6
+    assert np.mean(good) > 0.95 and np.mean(bad) < 0.15
 
 
-def test_language_sample_is_that_of_smallest_hashes(spark, monkeypatch):
+def test_language_sample_is_that_of_smallest_hashes(spark):
     from pyspark.sql import functions as F
 
     docs = spark.range(4000).select(F.col("id").alias("doc_id"), F.concat(F.lit("w"), F.translate(F.col("id").cast("string"), "0123456789", "abcdefghij")).alias("text"), F.when(F.col("id") % 10 == 0, "de").otherwise("en").alias("lang"))
-    got = {}
-    monkeypatch.setattr(language, "lattice", lambda path: None)
-    monkeypatch.setattr(language, "fit", lambda lat, counts, rounds: (got.update(counts), (["de", "en"], None))[1])
-    language.train(docs, "", per_language=50)
-    rows = docs.where(language.fold() != 2).select("lang", "text", F.xxhash64("doc_id").alias("h")).collect()
+    # A few ids with very many rows neither crowd the others out nor count more than once.
+    docs = docs.union(spark.range(5000).select(F.lit(4001).cast("long"), F.lit("zz"), F.lit("de")))
+    rows = docs.where(language.fold() != 2).select("lang", "text", F.xxhash64("doc_id").alias("h")).distinct().collect()
+    got = [(r["lang"], r["text"]) for r in language.sampled(docs, 50).collect()]
     for lang in ("de", "en"):
-        assert set(got[lang]) == {r["text"] for r in sorted((r for r in rows if r["lang"] == lang), key=lambda r: r["h"])[:50]}
+        want = sorted((r for r in rows if r["lang"] == lang), key=lambda r: r["h"])[:50]
+        assert sorted(t for x, t in got if x == lang) == sorted(r["text"] for r in want)
+
+
+def test_predictions_equal_enumeration():
+    """Fitting and scoring again with all segmentations written out."""
+    lat = language.lattice(MODEL)
+    counts = {"de": {"haus": 5, "hausboot": 2, "das": 4}, "fr": {"maison": 5, "la": 6, "dans": 2}}
+    pieces = {p: i for i in range(lat.size) for p in [SP.id_to_piece(i)] if not SP.is_control(i) and not SP.is_byte(i) and not SP.is_unknown(i)}
+
+    def ways(w):
+        if not w:
+            yield ()
+        for k in range(1, len(w) + 1):
+            if w[:k] in pieces:
+                for rest in ways(w[k:]):
+                    yield (pieces[w[:k]], *rest)
+
+    p = {}
+    for lang, words in counts.items():
+        now = np.full(lat.size, 1 / lat.size)
+        for _ in range(language.ROUNDS):
+            seen = np.full(lat.size, 0.01)
+            for w, n in words.items():
+                found = [(way, np.prod(now[list(way)])) for way in ways(language.MARK + w)]
+                total = sum(q for _, q in found)
+                for way, q in found:
+                    for i in way:
+                        seen[i] += n * q / total
+            now = seen / seen.sum()
+        p[lang] = now
+        assert np.allclose(language.fit(lat, {language.MARK + w: n for w, n in words.items()}), now)
+    scorer = language.Scorer(lat, language.Model(("de", "fr"), np.column_stack([p["de"], p["fr"]])))
+    for text in ("Das Haus", "la maison", "Boot", "dans", "la"):
+        words = language.words_of(text.lower())
+        total = np.array([sum(np.log(sum(np.prod(p[lang][list(way)]) for way in ways(language.MARK + w))) for w in words) for lang in ("de", "fr")]) / np.sqrt(len(words))
+        odds = np.exp(total - total.max())
+        name, sure = scorer.predict([text])
+        assert name == [("de", "fr")[int(total.argmax())]] and abs(sure[0] - odds.max() / odds.sum()) < 1e-9
+
+
+def test_scripts_without_spaces_are_learned_and_unknown_ones_rejected(spark):
+    r = random.Random(4)
+    letters = {"ja": [chr(c) for c in range(0x3042, 0x3060)], "zh": [chr(c) for c in range(0x4E00, 0x4E40)]}
+    rows = [(k, "".join(r.choice(letters[lang]) for _ in range(120)), lang) for k in range(200) for lang in [("ja", "zh")[k % 2]]]
+    rows += [(k, " ".join(r.choice("the house and a dog went to his river over this mountain".split()) for _ in range(12)), "en") for k in range(200, 300)]
+    docs = spark.createDataFrame(rows, "doc_id long, text string, lang string")
+    got = language.identify(docs, language.train(docs, MODEL), MODEL).join(docs.select("doc_id", "lang"), "doc_id").where("held_out").collect()
+    assert len(got) > 40 and all(x["lang"] == x["lang_pred"] for x in got)
+    english = language.train(docs.where("lang = 'en'"), MODEL)
+    assert {x["lang"] for x in language.recognised(docs, english, MODEL).collect()} == {"en"}
+    both = language.Model(("en", "xx"), np.column_stack([english.p[:, 0]] * 2))
+    assert language.recognised(docs.where("lang = 'en'"), both, MODEL).count() == 100  # ambiguous, but known
+
+
+def test_gear_hash_and_boundaries_byte_by_byte():
+    from tokenmesh.llm.rolling import TABLE32, gear
+
+    r = random.Random(6)
+    for n in (0, 1, 15, 16, 17, 40, 41, 300, 3000):
+        data = np.frombuffer(bytes(r.choice(b"abc de\xc3\xa9") for _ in range(n)), np.uint8)
+        hashes, h = [], 0
+        for b in data:
+            h = (2 * h + int(TABLE32[b])) % 2**32
+            hashes.append(h)
+        assert gear(data).tolist() == hashes
+        ends, at = [], 0
+        while at < n:
+            end = at
+            while True:
+                end += 1
+                size = end - at
+                mask = int(fingerprints.STRICT if size < fingerprints.NORMAL else fingerprints.LOOSE)
+                if end == n or size == fingerprints.MOST or size >= fingerprints.LEAST and hashes[end - 1] & mask == 0:
+                    break
+            ends.append(end)
+            at = end
+        assert fingerprints.chunk_ends(data).tolist() == ends
+
+
+def test_a_full_memory_of_words_changes_nothing(monkeypatch):
+    monkeypatch.setattr(piece_codec, "MEMORY_WORDS", 3)
+    own, sp = piece_codec.PieceCodec(MODEL), SP
+    for t in some_texts(200, 60, 8):
+        assert own.encode(t) == sp.encode(t, add_eos=True) and len(own.words) <= 3
+
+
+def test_packing_query_equals_the_tokenizer(spark):
+    t = Tokenizer.from_file(_tokenizer_assets.path("byte_bpe_50k.json"))
+    by = defaultdict(list)
+    for r in QUERIES["op8_packing"](spark, SF["0.001"]).collect():
+        by[r["doc_id"]].append(r)
+    for d in documents(spark).collect():
+        ids = [*t.encode(d["text"] or "", add_special_tokens=False).ids, 2]
+        first = len(ids) % 1024 or min(len(ids), 1024)
+        want = [(0, first), *((s, 1024) for s in range(first, len(ids), 1024))]
+        got = sorted(by[d["doc_id"]], key=lambda r: r["piece"])
+        assert [(r["start"], r["length"]) for r in got] == want
+        assert [r["ids_crc32"] for r in got] == [zlib.crc32(np.array(ids[s : s + n], "<u4").tobytes()) for s, n in want]
+
+
+@pytest.mark.parametrize("bins", [1, 3, 16])
+def test_bins_are_those_of_plain_best_fit(bins):
+    r = random.Random(bins)
+    fit, open_bins = packing.BestFit(50, bins), {}  # number: room
+    for k in range(2000):
+        n = r.randint(1, 50)
+        number, offset = fit.place(n)
+        fits = [room for room in open_bins.values() if room >= n]
+        if fits:
+            assert open_bins[number] == min(fits) and offset == 50 - min(fits)
+        else:
+            if len(open_bins) == bins:  # one of the fullest has closed
+                gone = min(open_bins.values())
+                still = {b for stack in fit.open for b in stack}
+                closed = [b for b in open_bins if b not in still and b != number]
+                assert len(closed) == 1 and open_bins.pop(closed[0]) == gone
+            assert number not in open_bins and offset == 0
+            open_bins[number] = 50
+        open_bins[number] -= n
+        if not open_bins[number]:
+            del open_bins[number]

@@ -8,7 +8,6 @@ from tokenmesh import _tokenizer_assets
 from tokenizers import Tokenizer
 
 import corpus_pipeline
-from tokenmesh import experiments
 from tokenmesh.llm import language, near_duplicates, packing, quality, secrets
 
 MODEL = _tokenizer_assets.path("piece_bpe_32k.model")
@@ -36,29 +35,82 @@ def test_bands_follow_the_threshold():
 
 
 def test_models_are_fitted_as_far_as_before(monkeypatch):
-    counts = {"de": {"haus": 5, "hausboot": 2, "bootshaus": 1}, "fr": {"maison": 5, "maisons": 2, "raison": 3}}
+    counts = {"▁haus": 5, "▁hausboot": 2, "▁bootshaus": 1}
     lat = language.lattice(MODEL)
-    given, four = language.fit(lat, counts)[1], language.fit(lat, counts, rounds=4)[1]
-    assert (given == four).all() and not np.allclose(given, language.fit(lat, counts, rounds=2)[1])
-    steps, fitted = [], quality.logistic
-    monkeypatch.setattr(quality, "logistic", lambda x, y, l2=1e-3, steps_=300, **more: (steps.append(more.get("steps", steps_)), fitted(x, y, l2, steps[-1]))[1])
+    given, four = language.fit(lat, counts), language.fit(lat, counts, rounds=4)
+    assert (given == four).all() and not np.allclose(given, language.fit(lat, counts, rounds=2))
+    steps, logistic = [], quality.logistic
+    monkeypatch.setattr(quality, "logistic", lambda x, y, l2=1e-3, steps_=300, **more: (steps.append(more.get("steps", steps_)), logistic(x, y, l2, steps[-1]))[1])
     rng = np.random.default_rng(3)
-    y = np.arange(90) % 3 - 1
-    quality.co_train(rng.normal(size=(90, 8)) + y[:, None], rng.normal(size=(90, 8)) + y[:, None], y)
+    y = np.arange(90) % 2
+    quality.combined(quality.fitted((rng.normal(size=(90, 8)) + y[:, None], rng.normal(size=(90, 8))), np.arange(90) // 2 % 3, y, np.full(90, -1)), 0)
     assert min(steps) >= 300
 
 
 def test_a_few_wrong_labels_do_not_set_the_threshold():
     rng = np.random.default_rng(6)
     y = (rng.random(3000) < 0.85).astype(int)
-    text, meta = (rng.normal(size=(3000, 6)) + 2.5 * np.where(y, 1, -1)[:, None] * (np.arange(6) < 1) for _ in range(2))
-    label = np.where(np.arange(3000) < 1500, y, -1)
-    label[np.flatnonzero((label == 0))[:12]] = 1
-    model = quality.co_train(text, meta, label)
-    kept, later = model.score(text, meta) >= model.threshold, np.arange(3000) >= 1500
+    views = tuple((rng.normal(size=(3000, 6)) + 2.5 * np.where(y, 1, -1)[:, None] * (np.arange(6) < 1)).astype(np.float32) for _ in range(2))
+    label, own = y[:1500].copy(), tuple(v[:1500] for v in views)
+    label[np.flatnonzero(label == 0)[:12]] = 1
+    model = quality.combined(quality.fitted(own, np.arange(1500) % 3, label, np.full(1500, -1)), 0)
+    kept, later = model.score(*views) >= model.threshold, np.arange(3000) >= 1500
     assert kept[later & (y == 1)].mean() > 0.95 and kept[later & (y == 0)].mean() < 0.05
 
 
+def _two_views(spark, n, labelled, seed):
+    """Documents whose words and whose source both hint at the class, independently given it; most words and sources are met in few labelled ones."""
+    r = random.Random(seed)
+    word = lambda: "".join(r.choice("abcdefghijklmnop") for _ in range(6))
+    words, rows, labels = [[word() for _ in range(60)] for _ in range(3)], [], []
+    for k in range(n):
+        y = int(r.random() < 0.6)
+        hint = lambda: r.choice(words[y] if r.random() < 0.35 else words[2])  # noqa: B023, E731
+        source = f"s{r.randrange(20) + 20 * (y if r.random() < 0.93 else 1 - y)}"
+        rows.append((k, " ".join(hint() for _ in range(12)), "en", source, 80))
+        labels.append((k, y))
+    return spark.createDataFrame(rows, "doc_id long, text string, lang string, source string, n_chars long"), spark.createDataFrame(labels[:labelled], "doc_id long, quality int"), dict(labels[labelled:])
+
+
+def test_views_that_teach_each_other_beat_views_alone(spark):
+    docs, labels, later = _two_views(spark, 2500, 120, 1)
+    wrong = {}
+    for rounds in (0, 5):
+        model = quality.train(docs, labels, rounds=rounds)
+        rows = docs.where("doc_id >= 120").orderBy("doc_id").collect()
+        x, z = np.vstack([quality.text_view(d["text"]) for d in rows]), np.vstack([quality.metadata_view(d["source"], d["lang"], d["n_chars"]) for d in rows])
+        y = np.array([later[d["doc_id"]] for d in rows])
+        area = lambda s: (s[y == 1][:, None] > s[y == 0][None]).mean()  # noqa: B023, E731
+        wrong[rounds] = [1 - area(s) for s in (model.text.odds(x), model.metadata.odds(z), model.score(x, z))]
+        assert (model.exchanged > 200) == (rounds > 0)
+    assert wrong[5][0] < wrong[0][0] and wrong[5][2] <= min(wrong[0]) + 0.002
+
+
+def test_exchange_searches_every_document_and_equals_a_plain_search(spark):
+    docs, labels, _ = _two_views(spark, 600, 100, 2)
+    known = spark.createDataFrame([(r["doc_id"], k % 3, -1, r["quality"]) for k, r in enumerate(labels.orderBy("doc_id").collect())], "doc_id long, fold int, target int, y int")
+    now = quality._fit(quality._features(docs, known))
+    got = quality._surest(docs.repartition(7), now, set(range(100)), {}, 20)
+    many, want = {1: round(20 * now.label.mean()), 0: round(20 * (1 - now.label.mean()))}, []
+    rows = docs.where("doc_id >= 100").collect()
+    views = np.vstack([quality.text_view(d["text"]) for d in rows]), np.vstack([quality.metadata_view(d["source"], d["lang"], d["n_chars"]) for d in rows])
+    for f in range(quality.FOLDS):
+        for me in (0, 1):
+            for c in (1, 0):
+                z = np.round(now.models[f][me].odds(views[me]), 5) * (1 if c else -1)
+                sure = sorted((-z[k], rows[k]["doc_id"]) for k in range(len(rows)) if z[k] >= now.gates[f][me][1 - c])
+                want += [(i, f, 1 - me, c) for _, i in sure[: many[c]]]
+    assert len(got) == len(want) and len(set(got) & set(want)) >= 0.97 * len(want)  # equal but for rounding
+    repeated = docs.union(docs.where("doc_id = 1")).union(docs.where("doc_id = 300")).repartition(3)
+    assert quality._surest(repeated, now, set(range(100)), {}, 20) == got
+
+
+def test_views_have_nothing_in_common():
+    assert quality.metadata_view.__code__.co_varnames[:3] == ("source", "lang", "n_chars") and quality.metadata_view.__code__.co_argcount == 3
+    assert quality.text_view.__code__.co_argcount == 1
+    assert not (quality.metadata_view(None, None, None) == quality.metadata_view("None", "None", 0)).all()
+
+
 def test_best_cut_is_that_of_least_balanced_error():
     assert quality.best_cut(np.array([0.1, 0.2, 0.3, 0.9, 0.05, 0.8]), np.array([0, 0, 0, 1, 1, 1])) == 0.55
     assert quality.best_cut(np.array([0.4, 0.6, 0.1]), np.array([1, 1, 0])) == 0.25
@@ -85,12 +137,3 @@ def test_long_credentials_are_linked_with_what_stands_behind_them(spark):
     assert [sorted(got[k]) for k in range(8)] == [both, ["endpoint", *both], both, both, [], [], [], ["token"]]
     left = {r["doc_id"]: r["text"] for r in secrets.masked(docs).collect()}
     assert left[0] == "[token] [identifier]" and left[4] == texts[4]
-
-
-def test_hundred_nodes_compare_all_methods(monkeypatch):
-    asked = {}
-    monkeypatch.setattr(experiments, "sharded", lambda spark, sf_dir, name, cfg, *_: (None, cfg))
-    monkeypatch.setattr(experiments, "compare", lambda t, cfgs: asked.update(cfgs))
-    monkeypatch.setattr(experiments.measures, "error_bars", lambda curves: curves)
-    experiments.hundred(None, "")
-    assert asked.keys() == experiments.METHODS.keys() and {c.nodes for c in asked.values()} == {100}
