@@ -8,13 +8,17 @@ with the known set sizes, gives the maximum-likelihood similarity, and only pair
 too unlikely are let go. What remains is confirmed on the full sets, recomputed from the texts.
 
 Buckets are not expanded into pairs. First each member is compared with the smallest member of all its buckets. Buckets
-whose members are then in one component are done. Of the others, large ones that share members form families, which
-are compared exactly block by block, and only links that join components leave a block; in small ones the remaining
-pairs between components are tested as above. So every pair that shares a bucket is tested or already connected.
+whose members are then in one component are done. Of the others, large ones that share members form families. In a family all
+members outside its largest component are compared exactly, block by block, with each other and with that component, and only links
+that join components leave a block; in small ones the remaining pairs between components are tested as above. So every pair
+that shares a bucket is tested or already connected.
+
+Texts move only where a comparison needs them: a bitmap of fixed size holds the ids asked for, and is met where the texts are read.
 
 Defined results: texts are lower-cased in A-Z only and split at ASCII white space; null texts and texts without
 words have the empty set, are linked with nothing and are kept. Rows that share a doc_id are one document for
-linking; rows with a null doc_id have a null component and are kept. Other columns are not read.
+linking; rows with a null doc_id have a null component and are kept. Other columns are not read (``deduplicated`` keeps them, whatever
+their names).
 """
 
 from __future__ import annotations
@@ -39,6 +43,8 @@ MISSED = 1e-6
 SLACK = 12.5
 #: Members compared with one leader in one task; members of a small bucket at most; shingles in a family's block.
 SHARE, SMALL, BLOCK = 2000, 15, 500_000
+#: Bits of the bitmap of ids, kept in rows of 32,768 (4 MB in all, whatever the number of ids).
+BITS, ROW = 1 << 25, 1 << 15
 _space = np.isin(np.arange(256), [32, 9, 10, 11, 12, 13])
 _rng = np.random.Generator(np.random.PCG64(77))
 _ODD = _rng.integers(0, 1 << 32, REGISTERS, dtype=np.uint32) | np.uint32(1)
@@ -148,14 +154,24 @@ def likely_pairs(pairs: DataFrame, classes: DataFrame, threshold: float) -> Data
     return sized.where(lo >= F.floor(hi * threshold)).mapInArrow(run, "a long, b long, d_a binary, d_b binary")
 
 
+def texts_of(docs: DataFrame, ids: DataFrame) -> DataFrame:
+    """(id, text) of the documents with these ids (a column id) and of few others; with very many ids, of more others."""
+    place = lambda c: F.pmod(F.xxhash64(c), F.lit(BITS))
+    bits = ids.select(place("id").alias("p")).groupBy(F.floor(F.col("p") / ROW).alias("row")).agg(F.bitmap_construct_agg(F.pmod("p", F.lit(ROW))).alias("bits"))
+    rows = docs.select(F.col("doc_id").alias("id"), whole_text().alias("text"), place("doc_id").alias("p")).withColumn("row", F.floor(F.col("p") / ROW))
+    byte = F.conv(F.hex(F.substring("bits", (F.floor(F.pmod("p", F.lit(ROW)) / 8) + 1).cast("int"), F.lit(1))), 16, 10).cast("int")
+    met = rows.join(F.broadcast(bits), "row")  # BITS / ROW rows of 4 kB at most
+    return met.where(F.getbit(byte, F.pmod("p", F.lit(8)).cast("int")) == 1).select("id", "text")
+
+
 def confirmed(pairs: DataFrame, docs: DataFrame, similarity: float, words: int = WORDS) -> DataFrame:
     """Edges (a, b) whose full sets are similar enough. Every text meets its leader's (a) in a sorted stream; a leader of many is shared out."""
     percent = round(similarity * 100)
     shares = pairs.groupBy("a", "d_a").agg(F.ceil(F.count(F.lit(1)) / SHARE).alias("shares"))
     heads = shares.select(F.col("a").alias("id"), F.col("d_a").alias("digest"), "a", F.explode(F.sequence(F.lit(0).cast("long"), F.col("shares") - 1)).alias("share"), F.lit(0).alias("place"))
     tails = pairs.join(shares, ["a", "d_a"]).select(F.col("b").alias("id"), F.col("d_b").alias("digest"), "a", F.pmod(F.xxhash64("b"), "shares").alias("share"), F.lit(1).alias("place"))
-    texts = docs.select(F.col("doc_id").alias("id"), whole_text().alias("text"))
-    dealt = heads.union(tails).join(texts, "id").repartition("a", "share").sortWithinPartitions("a", "share", "place", "id")
+    asked = saved(heads.union(tails))
+    dealt = asked.join(texts_of(docs, asked.select("id")), "id").repartition("a", "share").sortWithinPartitions("a", "share", "place", "id")
 
     def run(batches):
         head, own = None, None
@@ -235,12 +251,18 @@ def _joined_blocks(percent: int, words: int):
 
 
 def family_links(members: DataFrame, docs: DataFrame, similarity: float, words: int = WORDS) -> DataFrame:
-    """Links (a, b) that join components within families; members are (family, rep, component, n, digest)."""
-    blocks = members.groupBy("family").agg(F.ceil(F.sum("n") / BLOCK).alias("blocks"))
-    placed = members.join(blocks, "family").withColumn("block", F.pmod(F.xxhash64("rep"), "blocks"))
-    tasks = placed.withColumn("other", F.explode(F.sequence(F.lit(0).cast("long"), F.col("blocks") - 1)))
-    tasks = tasks.select("family", F.least("block", "other").alias("i"), F.greatest("block", "other").alias("j"), "block", "rep", "component", "digest")
-    texts = docs.select(F.col("doc_id").alias("rep"), whole_text().alias("text"))
+    """Links (a, b) that join components within families; members are (family, rep, component, n, digest).
+
+    Members of a family's largest component need not be compared with each other, only all others with it and among themselves.
+    """
+    sizes = members.groupBy("family", "component").agg(F.sum("n").alias("n")).groupBy("family").agg(F.max(F.struct("n", "component")).alias("main"), F.sum("n").alias("all"))
+    blocks = sizes.select("family", F.col("main.component").alias("main"), F.ceil((F.col("all") - F.col("main.n")) / BLOCK).alias("others"), F.ceil(F.col("main.n") / BLOCK).alias("mains"))
+    other = F.col("component") != F.col("main")
+    placed = members.join(saved(blocks.where("others > 0")), "family")
+    placed = placed.withColumn("block", F.when(other, F.pmod(F.xxhash64("rep"), "others")).otherwise(F.col("others") + F.pmod(F.xxhash64("rep"), "mains")))
+    tasks = placed.withColumn("with", F.explode(F.sequence(F.lit(0).cast("long"), F.when(other, F.col("others") + F.col("mains") - 1).otherwise(F.col("others") - 1))))
+    tasks = tasks.select("family", F.least("block", "with").alias("i"), F.greatest("block", "with").alias("j"), "block", "rep", "component", "digest")
+    texts = texts_of(docs, members.select(F.col("rep").alias("id"))).withColumnRenamed("id", "rep")
     dealt = tasks.join(texts, "rep").repartition("family", "i", "j").sortWithinPartitions("family", "i", "j", "block", "rep")
     return dealt.select("family", "i", "j", "block", "rep", "component", "digest", "text").mapInArrow(_joined_blocks(round(similarity * 100), words), "a long, b long")
 
@@ -250,14 +272,16 @@ def links(docs: DataFrame, classes: DataFrame, similarity: float, words: int = W
     width = band_width(similarity)
     parts = [F.xxhash64(F.lit(k), F.substring("sketch", 1 + 2 * width * k, 2 * width)) for k in range(REGISTERS // width)]
     bands = classes.select("rep", F.explode(F.array(*parts)).alias("band"))
-    leaders = bands.groupBy("band").agg(F.min("rep").alias("a"), F.count(F.lit(1)).alias("members")).where("members > 1")
+    # Saved on their own, so that the join with them can be split where a band is frequent.
+    leaders = saved(bands.groupBy("band").agg(F.min("rep").alias("a"), F.count(F.lit(1)).alias("members")).where("members > 1"))
     buckets = saved(bands.join(leaders, "band").select("band", "a", F.col("rep").alias("b"), "members"))
     test = lambda pairs: saved(confirmed(saved(likely_pairs(pairs, classes, similarity)), docs, similarity, words))
 
     def labelled(found: DataFrame, extra: list[str]) -> DataFrame:
         """Members of buckets that hold several components."""
         named = buckets.join(found.select(F.col("node").alias("b"), "component"), "b", "left").withColumn("component", F.coalesce("component", "b"))
-        mixed = named.groupBy("band").agg(F.min("component").alias("low"), F.max("component").alias("high")).where("low < high").select("band")
+        named = saved(named)
+        mixed = saved(named.groupBy("band").agg(F.min("component").alias("low"), F.max("component").alias("high")).where("low < high").select("band"))
         return named.join(mixed, "band", "left_semi").select("band", "a", "b", "component", *extra)
 
     edges = test(buckets.groupBy("b").agg(F.min("a").alias("a")).where("a < b").select("a", "b"))
@@ -285,17 +309,19 @@ def near_duplicates(docs: DataFrame, similarity: float = SIMILARITY, words: int
     classes = saved(classes.agg(F.min("doc_id").alias("rep"), F.first("n_shingles").alias("n"), F.first("sketch").alias("sketch")))
     found = links(docs, classes, similarity, words)
     named = saved(classes.select("digest", "rep").join(found.withColumnRenamed("node", "rep"), "rep", "left").select("digest", F.coalesce("component", "rep").alias("component_id")))
-    out = signed.select("doc_id", "n_shingles", F.when(F.col("n_shingles") > 0, F.col("digest")).alias("digest")).join(named, "digest", "left")
+    some = signed.where("n_shingles > 0").join(named, "digest", "left").select("doc_id", "n_shingles", "component_id")
+    out = some.union(signed.where("n_shingles = 0").select("doc_id", "n_shingles", F.lit(None).cast("long")))
     component = F.when(F.col("doc_id").isNotNull(), F.coalesce("component_id", "doc_id"))
     return out.select("doc_id", "n_shingles", component.alias("component_id"), F.coalesce(F.col("doc_id") == component, F.lit(True)).alias("kept"))
 
 
 def deduplicated(docs: DataFrame, similarity: float = SIMILARITY, words: int = WORDS) -> DataFrame:
     """One document of each component, with all its columns, and those with a null doc_id."""
-    ids = near_duplicates(docs, similarity, words).where("doc_id IS NOT NULL AND kept").select(F.col("doc_id").alias("_kept")).distinct()
-    chosen = docs.join(ids, F.col("doc_id") == F.col("_kept")).drop("_kept")
-    once = chosen.withColumn("_place", F.row_number().over(W.partitionBy("doc_id").orderBy("text"))).where("_place = 1").drop("_place")
-    return once.unionByName(docs.where("doc_id IS NULL"))
+    ids = near_duplicates(docs, similarity, words).where("doc_id IS NOT NULL AND kept").select("doc_id").distinct()
+    rows = docs.select(docs["doc_id"], docs["text"], F.struct(*(docs[f"`{c}`"] for c in docs.columns)).alias("row"))
+    place = F.row_number().over(W.partitionBy("doc_id").orderBy("text"))
+    once = rows.where("doc_id IS NOT NULL").join(ids, "doc_id").withColumn("place", place).where("place = 1")
+    return once.select("row").union(rows.where("doc_id IS NULL").select("row")).select(*(F.col(f"row.`{c}`") for c in docs.columns))
 
 
 ORACLE = r"""
