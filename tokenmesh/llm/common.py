@@ -2,6 +2,8 @@
 
 from __future__ import annotations
 
+import re
+import tempfile
 from collections.abc import Callable, Iterator
 
 import pyarrow as pa
@@ -70,12 +72,13 @@ def saved(df: DataFrame) -> DataFrame:
     """The same rows with their lineage cut, kept where every executor can read them.
 
     The folder is the session's ``spark.checkpoint.dir``; one of our own is set only where the
-    session names none (local tests).
+    session names none and runs in a single process (local tests).
     """
     spark = df.sparkSession
     sc = spark.sparkContext
     if sc.getCheckpointDir() is None:
-        import tempfile
-
-        sc.setCheckpointDir(spark.conf.get("spark.checkpoint.dir", None) or tempfile.mkdtemp(prefix="tokenmesh-"))
+        folder = spark.conf.get("spark.checkpoint.dir", None)
+        if folder is None and not re.fullmatch(r"local(\[.*\])?", sc.master):
+            raise RuntimeError("spark.checkpoint.dir must name a folder that the driver and all executors share")
+        sc.setCheckpointDir(folder or tempfile.mkdtemp(prefix="tokenmesh-"))
     return df.checkpoint()
