@@ -226,7 +226,7 @@ def test_masks_across_stretches_and_clashing_columns(spark):
 
 def test_only_plain_letters_fold_in_sql():
     db = duckdb.connect()
-    db.execute("CREATE TABLE documents AS SELECT 0 AS doc_id, 'ſecret=abcdefghij toKen=abcdefghij ToKeN=abcdefghij' AS text")
+    db.execute("CREATE TABLE documents AS SELECT 0 AS doc_id, 'ſecret=abcdefghij toKen=abcdefghij ToKeN=abcdefghij' AS text")
     assert db.execute(oracles()["op6_secrets"]).fetchone()[1] == 1
 
 
