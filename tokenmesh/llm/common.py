@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import gc
 import re
 import tempfile
 from collections.abc import Callable, Iterator
@@ -82,3 +83,13 @@ def saved(df: DataFrame) -> DataFrame:
             raise RuntimeError("spark.checkpoint.dir must name a folder that the driver and all executors share")
         sc.setCheckpointDir(folder or tempfile.mkdtemp(prefix="tokenmesh-"))
     return df.checkpoint()
+
+
+def swept(spark: SparkSession) -> None:
+    """Let the driver's JVM collect garbage between the phases of a long operator.
+
+    Spark frees the shuffle files, broadcasts and checkpoints of finished phases only when their handles are collected, which a large or
+    quiet heap puts off.
+    """
+    gc.collect()
+    spark.sparkContext._jvm.System.gc()

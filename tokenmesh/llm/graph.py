@@ -1,4 +1,7 @@
-"""Connected components of an edge table, without collecting any of it."""
+"""Connected components of an edge table, without collecting any of it.
+
+Joins are hinted as sort-merge joins: Spark splits those where a key is frequent, and no side of them passes through the driver.
+"""
 
 from __future__ import annotations
 
@@ -12,6 +15,12 @@ def _ordered(edges: DataFrame) -> DataFrame:
     return edges.select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b")).where("a < b").distinct()
 
 
+def _further(jump: DataFrame) -> DataFrame:
+    """Every pointer (node, root) replaced by its target's pointer; moved tells whether that changed anything."""
+    ahead = jump.select(F.col("node").alias("root"), F.col("root").alias("next")).hint("merge")
+    return jump.join(ahead, "root").select("node", F.col("next").alias("root"), (F.col("root") != F.col("next")).alias("moved"))
+
+
 def components(edges: DataFrame) -> DataFrame:
     """(node, component) for every node of edges (a, b); a component is named by its smallest node.
 
@@ -23,21 +32,34 @@ def components(edges: DataFrame) -> DataFrame:
     labels = None
     while not edges.isEmpty():
         both = edges.union(edges.select("b", "a"))
-        near = both.groupBy(F.col("a").alias("node")).agg(F.min("b").alias("p")).select("node", F.least("node", "p").alias("p"))
-        jump = saved(near.withColumnRenamed("p", "root"))
+        near = both.groupBy(F.col("a").alias("node")).agg(F.min("b").alias("p")).select("node", F.least("node", "p").alias("root"))
+        jump = saved(near)
         while True:
-            further = jump.join(jump.select(F.col("node").alias("root"), F.col("root").alias("next")), "root").select("node", "root", "next")
-            further = saved(further)
-            jump = further.select("node", F.col("next").alias("root"))
-            if further.where("root <> next").isEmpty():
+            jump = saved(_further(jump))
+            if jump.where("moved").isEmpty():
                 break
-        a, b = (jump.select(F.col("node").alias(c), F.col("root").alias(f"r{c}")) for c in "ab")
+            jump = jump.select("node", "root")
+        jump = jump.select("node", "root")
+        a, b = (jump.select(F.col("node").alias(c), F.col("root").alias(f"r{c}")).hint("merge") for c in "ab")
         edges = saved(_ordered(edges.join(a, "a").join(b, "b").select(F.col("ra").alias("a"), F.col("rb").alias("b"))))
         if labels is None:
             labels = jump.select("node", F.col("root").alias("component"))
         else:
-            step = jump.select(F.col("node").alias("component"), "root")
+            step = jump.select(F.col("node").alias("component"), "root").hint("merge")
             labels = saved(labels.join(step, "component", "left").select("node", F.coalesce("root", "component").alias("component")))
     if labels is None:
         return edges.select(F.col("a").alias("node"), F.col("b").alias("component"))
     return labels
+
+
+def widened(labels: DataFrame, edges: DataFrame) -> DataFrame:
+    """Components (node, component) after further edges (a, b), found on the components these join."""
+    if edges.isEmpty():
+        return labels
+    named = lambda c: labels.select(F.col("node").alias(c), F.col("component").alias(f"c{c}")).hint("merge")
+    ends = edges.join(named("a"), "a", "left").join(named("b"), "b", "left").select("a", "b", F.coalesce("ca", "a").alias("ca"), F.coalesce("cb", "b").alias("cb"))
+    ends = saved(ends)
+    new = ends.select(F.col("a").alias("node"), F.col("ca").alias("component")).union(ends.select("b", "cb")).distinct()
+    known = saved(labels.union(new).distinct())  # a node has one component so far
+    step = components(ends.select(F.col("ca").alias("a"), F.col("cb").alias("b"))).select(F.col("node").alias("component"), F.col("component").alias("root")).hint("merge")
+    return saved(known.join(step, "component", "left").select("node", F.coalesce("root", "component").alias("component")))

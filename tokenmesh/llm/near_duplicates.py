@@ -31,8 +31,8 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import Window as W
 
-from tokenmesh.llm.common import map_rows, saved, whole_text
-from tokenmesh.llm.graph import components
+from tokenmesh.llm.common import map_rows, saved, swept, whole_text
+from tokenmesh.llm.graph import components, widened
 from tokenmesh.llm.rolling import mix, piece_hashes
 
 WORDS, SIMILARITY = 5, 0.85
@@ -138,7 +138,7 @@ def signatures(docs: DataFrame, words: int = WORDS) -> DataFrame:
 
 def likely_pairs(pairs: DataFrame, classes: DataFrame, threshold: float) -> DataFrame:
     """Pairs of representatives (a, b) that the sketches don't exclude, with the digests of both."""
-    side = lambda c: classes.select(F.col("rep").alias(c), F.col("n").alias(f"n_{c}"), F.col("sketch").alias(f"s_{c}"), F.col("digest").alias(f"d_{c}"))
+    side = lambda c: classes.select(F.col("rep").alias(c), F.col("n").alias(f"n_{c}"), F.col("sketch").alias(f"s_{c}"), F.col("digest").alias(f"d_{c}")).hint("merge")
     sized = pairs.join(side("a"), "a").join(side("b"), "b").select("a", "b", "n_a", "n_b", "s_a", "s_b", "d_a", "d_b")
 
     def run(batches):
@@ -169,9 +169,9 @@ def confirmed(pairs: DataFrame, docs: DataFrame, similarity: float, words: int =
     percent = round(similarity * 100)
     shares = pairs.groupBy("a", "d_a").agg(F.ceil(F.count(F.lit(1)) / SHARE).alias("shares"))
     heads = shares.select(F.col("a").alias("id"), F.col("d_a").alias("digest"), "a", F.explode(F.sequence(F.lit(0).cast("long"), F.col("shares") - 1)).alias("share"), F.lit(0).alias("place"))
-    tails = pairs.join(shares, ["a", "d_a"]).select(F.col("b").alias("id"), F.col("d_b").alias("digest"), "a", F.pmod(F.xxhash64("b"), "shares").alias("share"), F.lit(1).alias("place"))
+    tails = pairs.join(shares.hint("merge"), ["a", "d_a"]).select(F.col("b").alias("id"), F.col("d_b").alias("digest"), "a", F.pmod(F.xxhash64("b"), "shares").alias("share"), F.lit(1).alias("place"))
     asked = saved(heads.union(tails))
-    dealt = asked.join(texts_of(docs, asked.select("id")), "id").repartition("a", "share").sortWithinPartitions("a", "share", "place", "id")
+    dealt = asked.join(texts_of(docs, asked.select("id")).hint("merge"), "id").repartition("a", "share").sortWithinPartitions("a", "share", "place", "id")
 
     def run(batches):
         head, own = None, None
@@ -258,12 +258,12 @@ def family_links(members: DataFrame, docs: DataFrame, similarity: float, words:
     sizes = members.groupBy("family", "component").agg(F.sum("n").alias("n")).groupBy("family").agg(F.max(F.struct("n", "component")).alias("main"), F.sum("n").alias("all"))
     blocks = sizes.select("family", F.col("main.component").alias("main"), F.ceil((F.col("all") - F.col("main.n")) / BLOCK).alias("others"), F.ceil(F.col("main.n") / BLOCK).alias("mains"))
     other = F.col("component") != F.col("main")
-    placed = members.join(saved(blocks.where("others > 0")), "family")
+    placed = members.join(saved(blocks.where("others > 0")).hint("merge"), "family")
     placed = placed.withColumn("block", F.when(other, F.pmod(F.xxhash64("rep"), "others")).otherwise(F.col("others") + F.pmod(F.xxhash64("rep"), "mains")))
     tasks = placed.withColumn("with", F.explode(F.sequence(F.lit(0).cast("long"), F.when(other, F.col("others") + F.col("mains") - 1).otherwise(F.col("others") - 1))))
     tasks = tasks.select("family", F.least("block", "with").alias("i"), F.greatest("block", "with").alias("j"), "block", "rep", "component", "digest")
     texts = texts_of(docs, members.select(F.col("rep").alias("id"))).withColumnRenamed("id", "rep")
-    dealt = tasks.join(texts, "rep").repartition("family", "i", "j").sortWithinPartitions("family", "i", "j", "block", "rep")
+    dealt = tasks.join(texts.hint("merge"), "rep").repartition("family", "i", "j").sortWithinPartitions("family", "i", "j", "block", "rep")
     return dealt.select("family", "i", "j", "block", "rep", "component", "digest", "text").mapInArrow(_joined_blocks(round(similarity * 100), words), "a long, b long")
 
 
@@ -274,32 +274,37 @@ def links(docs: DataFrame, classes: DataFrame, similarity: float, words: int = W
     bands = classes.select("rep", F.explode(F.array(*parts)).alias("band"))
     # Saved on their own, so that the join with them can be split where a band is frequent.
     leaders = saved(bands.groupBy("band").agg(F.min("rep").alias("a"), F.count(F.lit(1)).alias("members")).where("members > 1"))
-    buckets = saved(bands.join(leaders, "band").select("band", "a", F.col("rep").alias("b"), "members"))
+    buckets = saved(bands.join(leaders.hint("merge"), "band").select("band", "a", F.col("rep").alias("b"), "members"))
     test = lambda pairs: saved(confirmed(saved(likely_pairs(pairs, classes, similarity)), docs, similarity, words))
 
-    def labelled(found: DataFrame, extra: list[str]) -> DataFrame:
+    def labelled(found: DataFrame) -> DataFrame:
         """Members of buckets that hold several components."""
-        named = buckets.join(found.select(F.col("node").alias("b"), "component"), "b", "left").withColumn("component", F.coalesce("component", "b"))
-        named = saved(named)
+        names = found.select(F.col("node").alias("b"), "component").hint("merge")
+        named = saved(buckets.join(names, "b", "left").withColumn("component", F.coalesce("component", "b")))
         mixed = saved(named.groupBy("band").agg(F.min("component").alias("low"), F.max("component").alias("high")).where("low < high").select("band"))
-        return named.join(mixed, "band", "left_semi").select("band", "a", "b", "component", *extra)
+        return saved(named.join(mixed.hint("merge"), "band", "left_semi").select("band", "a", "b", "component", "members"))
 
-    edges = test(buckets.groupBy("b").agg(F.min("a").alias("a")).where("a < b").select("a", "b"))
-    found = components(edges)
-
-    large = saved(labelled(found, ["members"]).where(F.col("members") > SMALL))
+    found = components(test(buckets.groupBy("b").agg(F.min("a").alias("a")).where("a < b").select("a", "b")))
+    swept(docs.sparkSession)
+    mixed = labelled(found)
+    large = mixed.where(F.col("members") > SMALL)
     families = components(large.where("a < b").select("a", "b"))
-    members = families.select(F.col("component").alias("family"), F.col("node").alias("rep")).join(classes.select("rep", "n", "digest"), "rep")
-    members = members.join(found.select(F.col("node").alias("rep"), "component"), "rep", "left").withColumn("component", F.coalesce("component", "rep"))
-    edges = saved(edges.union(family_links(saved(members), docs, similarity, words)))
-    found = components(edges)
-
-    small = labelled(found, ["members"]).where(F.col("members") <= SMALL).join(families.select(F.col("node").alias("b"), F.col("component").alias("family")), "b", "left")
+    swept(docs.sparkSession)
+    if not families.isEmpty():
+        members = families.select(F.col("component").alias("family"), F.col("node").alias("rep")).join(classes.select("rep", "n", "digest").hint("merge"), "rep")
+        members = members.join(found.select(F.col("node").alias("rep"), "component").hint("merge"), "rep", "left").withColumn("component", F.coalesce("component", "rep"))
+        more = saved(family_links(saved(members), docs, similarity, words))
+        if not more.isEmpty():
+            found = widened(found, more)
+            mixed = labelled(found)
+        swept(docs.sparkSession)
+
+    small = mixed.where(F.col("members") <= SMALL).join(families.select(F.col("node").alias("b"), F.col("component").alias("family")).hint("merge"), "b", "left")
     small = saved(small.select("band", "b", "component", "family"))
-    one, two = (small.select("band", *(F.col(c).alias(f"{c}{k}") for c in ("b", "component", "family"))) for k in (1, 2))
+    one, two = (small.select("band", *(F.col(c).alias(f"{c}{k}") for c in ("b", "component", "family"))).hint("merge") for k in (1, 2))
     apart = (F.col("b1") < F.col("b2")) & (F.col("component1") != F.col("component2")) & ~F.coalesce(F.col("family1") == F.col("family2"), F.lit(False))
     pairs = one.join(two, "band").where(apart).select(F.col("b1").alias("a"), F.col("b2").alias("b")).distinct()
-    return components(edges.union(test(pairs)))
+    return widened(found, test(pairs))
 
 
 def near_duplicates(docs: DataFrame, similarity: float = SIMILARITY, words: int = WORDS) -> DataFrame:
@@ -308,8 +313,9 @@ def near_duplicates(docs: DataFrame, similarity: float = SIMILARITY, words: int
     classes = signed.where(F.col("doc_id").isNotNull() & (F.col("n_shingles") > 0)).groupBy("digest")
     classes = saved(classes.agg(F.min("doc_id").alias("rep"), F.first("n_shingles").alias("n"), F.first("sketch").alias("sketch")))
     found = links(docs, classes, similarity, words)
-    named = saved(classes.select("digest", "rep").join(found.withColumnRenamed("node", "rep"), "rep", "left").select("digest", F.coalesce("component", "rep").alias("component_id")))
-    some = signed.where("n_shingles > 0").join(named, "digest", "left").select("doc_id", "n_shingles", "component_id")
+    swept(docs.sparkSession)
+    named = saved(classes.select("digest", "rep").join(found.withColumnRenamed("node", "rep").hint("merge"), "rep", "left").select("digest", F.coalesce("component", "rep").alias("component_id")))
+    some = signed.where("n_shingles > 0").join(named.hint("merge"), "digest", "left").select("doc_id", "n_shingles", "component_id")
     out = some.union(signed.where("n_shingles = 0").select("doc_id", "n_shingles", F.lit(None).cast("long")))
     component = F.when(F.col("doc_id").isNotNull(), F.coalesce("component_id", "doc_id"))
     return out.select("doc_id", "n_shingles", component.alias("component_id"), F.coalesce(F.col("doc_id") == component, F.lit(True)).alias("kept"))
@@ -320,7 +326,7 @@ def deduplicated(docs: DataFrame, similarity: float = SIMILARITY, words: int = W
     ids = near_duplicates(docs, similarity, words).where("doc_id IS NOT NULL AND kept").select("doc_id").distinct()
     rows = docs.select(docs["doc_id"], docs["text"], F.struct(*(docs[f"`{c}`"] for c in docs.columns)).alias("row"))
     place = F.row_number().over(W.partitionBy("doc_id").orderBy("text"))
-    once = rows.where("doc_id IS NOT NULL").join(ids, "doc_id").withColumn("place", place).where("place = 1")
+    once = rows.where("doc_id IS NOT NULL").join(ids.hint("merge"), "doc_id").withColumn("place", place).where("place = 1")
     return once.select("row").union(rows.where("doc_id IS NULL").select("row")).select(*(F.col(f"row.`{c}`") for c in docs.columns))
 
 
