@@ -291,3 +291,18 @@ def test_bins_are_those_of_plain_best_fit(bins):
         open_bins[number] -= n
         if not open_bins[number]:
             del open_bins[number]
+
+
+def test_chat_log_holds_edits_and_regenerations(spark):
+    said = [(k // 5, k % 5, ["user", "assistant", "system", "assistant", "user"][k % 5], t) for k, t in enumerate(some_texts(60, 12, 7))] + [(-1, 0, "user", "real"), (-1, 1, "assistant", "")]
+    turns = spark.createDataFrame(said, "conv_id long, turn long, role string, text string")
+    log = chat.log_of(turns.withColumnRenamed("turn", "seq").withColumn("message", chat.F.col("seq")))
+    kinds = {r["kind"]: r["count"] for r in log.groupBy("kind").count().collect()}
+    assert kinds["edit"] == sum(s[2] == "user" for s in said) and kinds["regenerate"] == sum(s[2] == "assistant" for s in said)
+    final = chat.messages(log).collect()  # the fold for logs of any order agrees with the stream of closed messages
+    assert sorted((r["conv_id"], r["position"], r["role"], r["text"]) for r in final) == sorted(said)
+    got = {(r["conv_id"], r["n_turns"], r["turns_sha256"]) for r in chat.formatted(turns.withColumn("added", chat.F.lit(False)).unionByName(chat.hostile(spark))).collect()}
+    for conv in {s[0] for s in said}:
+        own = [s for s in said if s[0] == conv]
+        assert (conv, len(own), hashlib.sha256("".join(f"{r}\n{t}\n" for _, _, r, t in own).encode()).hexdigest()) in got
+    assert sum(g[0] == -1 for g in got) == 2

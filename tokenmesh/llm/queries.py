@@ -36,10 +36,12 @@ def op3_fingerprints(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def op4_chat(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from pyspark.sql import functions as F
+
     from tokenmesh.llm import chat
 
     turns = spark.read.parquet(f"{sf_dir}/conversations.parquet").select("conv_id", "turn", "role", "text")
-    return chat.formatted(turns.unionByName(chat.hostile(spark)))
+    return chat.formatted(turns.withColumn("added", F.lit(False)).unionByName(chat.hostile(spark)))
 
 
 def op5_vector_search(spark: SparkSession, sf_dir: str) -> DataFrame:
