@@ -274,3 +274,17 @@ def test_components_of_long_paths(spark):
     got = {r["node"]: r["component"] for r in components(spark.createDataFrame(paths, "a long, b long")).collect()}
     assert got == {k: 0 for k in range(101)} | {k: 940 for k in range(940, 1001)} | dict.fromkeys((2000, 2001, 2500), 2000)
     assert components(spark.createDataFrame([], "a long, b long")).count() == 0
+
+
+def test_rounds_of_components_leave_no_growing_plans(spark):
+    from tokenmesh.llm.graph import components, widened
+
+    r = random.Random(1)
+    ids = list(range(300))
+    r.shuffle(ids)
+    edges = list(zip(ids, ids[1:], strict=False))
+    some = components(spark.createDataFrame(edges[::2], "a long, b long"))
+    assert some.select("component").distinct().count() == 150
+    whole = widened(some, spark.createDataFrame(edges[1::2], "a long, b long"))
+    assert {(x["node"], x["component"]) for x in whole.collect()} == {(k, 0) for k in ids}
+    assert len(whole._jdf.queryExecution().optimizedPlan().stats().sizeInBytes().toString()) < 100  # digits of the planner's guess
