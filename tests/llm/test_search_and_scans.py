@@ -287,4 +287,4 @@ def test_rounds_of_components_leave_no_growing_plans(spark):
     assert some.select("component").distinct().count() == 150
     whole = widened(some, spark.createDataFrame(edges[1::2], "a long, b long"))
     assert {(x["node"], x["component"]) for x in whole.collect()} == {(k, 0) for k in ids}
-    assert len(whole._jdf.queryExecution().optimizedPlan().stats().sizeInBytes().toString()) < 100  # digits of the planner's guess
+    assert len(str(whole._jdf.queryExecution().optimizedPlan().stats().sizeInBytes())) < 100  # digits of the planner's guess

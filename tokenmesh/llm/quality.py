@@ -174,7 +174,7 @@ def _features(docs: DataFrame, chosen: DataFrame) -> DataFrame:
 
     def work(cols):
         ids, source, lang, n, text = cols
-        return [ids, [text_view(t).tobytes() for t in text], [metadata_view(*r).tobytes() for r in zip(source, lang, n, strict=True)]]
+        return [ids, [text_view(t).astype(np.float16).tobytes() for t in text], [metadata_view(*r).tobytes() for r in zip(source, lang, n, strict=True)]]
 
     return saved(map_rows(once, lambda: work, "doc_id long, text binary, meta binary").join(F.broadcast(chosen), "doc_id").select(*(c.split()[0] for c in _ROWS.split(", "))))
 
@@ -182,15 +182,24 @@ def _features(docs: DataFrame, chosen: DataFrame) -> DataFrame:
 def _fit(rows: DataFrame) -> Fitted:
     """Fit in one task: the rows are bounded, and only models come back."""
 
+    names = [c.split()[0] for c in _ROWS.split(", ")]
+    schema = pa.schema(list(zip(names, (pa.int64(), pa.int32(), pa.int32(), pa.int32(), pa.binary(), pa.binary()), strict=True)))
+
     def run(batches):
-        batches = list(batches)
-        if not sum(b.num_rows for b in batches):
+        table = pa.Table.from_batches(list(batches)).cast(schema)
+        if not table.num_rows:
             return
-        col = {c: [x for b in batches for x in b.column(c).to_pylist()] for c in ("doc_id", "fold", "target", "y", "text", "meta")}
-        order = sorted(range(len(col["y"])), key=lambda k: (col["target"][k], col["fold"][k], zlib.crc32(str(col["doc_id"][k]).encode()), col["doc_id"][k]))
-        stack = lambda c: np.frombuffer(b"".join([col[c][k] for k in order]), np.float32).reshape(len(order), -1)
-        ints = lambda c: np.array([col[c][k] for k in order])
-        out = fitted((stack("text"), stack("meta")), ints("fold"), ints("y"), ints("target"))
+        ids, fold, y, target = (table.column(c).to_numpy() for c in ("doc_id", "fold", "y", "target"))
+        order = np.array(sorted(range(len(y)), key=lambda k: (target[k], fold[k], zlib.crc32(str(ids[k]).encode()), ids[k])))
+
+        def stack(c: str, kind: type) -> np.ndarray:  # straight from Arrow's memory
+            column = table.column(c).combine_chunks()
+            column = pa.concat_arrays(column.chunks) if isinstance(column, pa.ChunkedArray) else column
+            first = np.frombuffer(column.buffers()[1], np.int32)[column.offset]
+            width = len(column[0].as_py())
+            return np.frombuffer(column.buffers()[2], np.uint8)[first : first + width * len(order)].view(kind).reshape(len(order), -1)[order].astype(np.float32)
+
+        out = fitted((stack("text", np.float16), stack("meta", np.float32)), fold[order], y[order], target[order])
         yield pa.RecordBatch.from_arrays([pa.array([pickle.dumps(out)], pa.binary())], ["model"])
 
     return pickle.loads(rows.coalesce(1).mapInArrow(run, "model binary").first()["model"])  # six linear models
