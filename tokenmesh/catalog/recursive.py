@@ -40,9 +40,10 @@ def starts_sql(cfg: Cfg) -> str:
 def _decide(src: str, cfg: Cfg) -> str:
     ways = "near" if cfg.routing == "any_neighbour" else "list_filter(near, lambda v: NOT list_contains(vis3, v))"
     route, delay = (u_sql(f"'{cfg.seed}'", f"'{k}'", "rep", "token", "hop") for k in ("route", "delay"))
+    shift = f" + {u_sql(f"'{cfg.seed}'", "'offset'", "node")} - {u_sql(f"'{cfg.seed}'", "'offset'", "target")}" if cfg.clock == "offset" else ""
     stay = "slot + 1" if cfg.parked == "fold_each_slot" else f"slot + {cfg.period} - slot % {cfg.period}"
     return f"""SELECT *, CASE WHEN hold THEN {stay} ELSE slot + delay END AS slot_end FROM (
- SELECT *, CASE WHEN NOT hold THEN greatest(1, ceil(-coalesce(means[list_position(near, target)], 0) * ln(1 - {delay})))::INTEGER END AS delay FROM (
+ SELECT *, CASE WHEN NOT hold THEN greatest(1, ceil(-coalesce(means[list_position(near, target)], 0) * ln(1 - {delay}){shift}))::INTEGER END AS delay FROM (
   SELECT *, CASE WHEN hold THEN NULL WHEN len(ways) > 0 THEN ways[1 + floor({route} * len(ways))::INTEGER] ELSE par3[node + 1] END AS target FROM (
    SELECT *, {ways} AS ways FROM (
     SELECT *, CASE WHEN isnew THEN list_append(vis2, node) ELSE vis2 END AS vis3, CASE WHEN isnew THEN list_transform(parent, lambda x, i: CASE WHEN i = node + 1 THEN prev ELSE x END) ELSE parent END AS par3 FROM (
@@ -95,6 +96,10 @@ def run_sql(cfg: Cfg, ops: str) -> str:
     mean = "coalesce(list_sum(list_transform(range(1, {0}), lambda i: w[i] * m[i][j])), 0)".format(n + 1)
     counted = f"CASE WHEN carrier >= 0 THEN m[carrier + 1][j] ELSE {mean} END"
     offset = f"{cfg.average_offset}::DOUBLE"
+    stale = cfg.method == "gossip_async"  # models of earlier slots are mixed in, so they are kept
+    past = (", []::DOUBLE[][][] AS hist", ", CASE WHEN kind = 'count' THEN list_append(hist, m3) ELSE hist END", ", r.hist") if stale else ("", "", "")
+    took = vec("list_sum(list_transform(mat, lambda x: x[3] * hist[x[2]::INTEGER + 1][x[1]::INTEGER + 1][j])) + (1 - list_sum(list_transform(mat, lambda x: x[3]))) * m[a + 1][j]")
+    take = f"WHEN 'take' THEN {put('m', 'a', took)}" if stale else ""
     return f"""steps AS (
   SELECT *, row_number() OVER (ORDER BY slot, place, a, b) AS n FROM (
     SELECT slot, 0 AS place, 'local' AS kind, 0 AS a, 0 AS b, NULL::DOUBLE[][] AS mat FROM lasting
@@ -103,19 +108,19 @@ def run_sql(cfg: Cfg, ops: str) -> str:
 ),
 run AS (
   SELECT 0::BIGINT AS n, list_transform(range({n}), lambda i: {zero}) AS m, list_transform(range({n}), lambda i: {zero}) AS anc, list_transform(range({cfg.tokens}), lambda i: {zero}) AS g,
-    list_transform(range({n}), lambda i: list_transform(range({cfg.tokens}), lambda k: {zero})) AS seen, []::STRUCT(land INTEGER, v BIGINT, g DOUBLE[])[] AS pend, {zero} AS s1, {zero} AS s2, {zero} AS s3, [0.0, 0.0, 0.0]::DOUBLE[] AS c
+    list_transform(range({n}), lambda i: list_transform(range({cfg.tokens}), lambda k: {zero})) AS seen, []::STRUCT(land INTEGER, v BIGINT, g DOUBLE[])[] AS pend, {zero} AS s1, {zero} AS s2, {zero} AS s3, [0.0, 0.0, 0.0]::DOUBLE[] AS c{past[0]}
   UNION ALL
   SELECT n, m3 AS m, CASE WHEN kind = 'merge' THEN {put('anc', 'a', 'm3[a + 1]')} ELSE anc END, g2, CASE WHEN kind = 'merge' THEN {put('seen', 'a', 'list_transform(q, lambda z, k: CASE WHEN k = b + 1 THEN g2[b + 1] ELSE z END)')} ELSE seen END,
     list_filter(pend2, lambda q: q.land > slot),
     CASE WHEN kind = 'count' THEN {vec(f's1[j] + {counted}')} ELSE s1 END, CASE WHEN kind = 'count' THEN {vec(f's2[j] + (slot + 1) * ({counted})')} ELSE s2 END, CASE WHEN kind = 'count' THEN {vec(f's3[j] + ({offset} + slot) ** 2 * ({counted})')} ELSE s3 END,
-    CASE WHEN kind = 'count' THEN [c[1] + 1, c[2] + slot + 1, c[3] + ({offset} + slot) ** 2] ELSE c END
+    CASE WHEN kind = 'count' THEN [c[1] + 1, c[2] + slot + 1, c[3] + ({offset} + slot) ** 2] ELSE c END{past[1]}
   FROM (
     SELECT *, CASE kind WHEN 'local' THEN {each(landed)} WHEN 'merge' THEN {put('m', 'a', merged)}
       WHEN 'mix' THEN {each(vec(f'list_sum(list_transform(range(1, {n + 1}), lambda o: mat[i][o] * m[o][j]))'))}
-      WHEN 'link' THEN {put('m', 'b', vec('0.5 * m[a + 1][j] + 0.5 * m[b + 1][j]'))} WHEN 'pass' THEN {put('m', 'b', 'm[a + 1]')} ELSE m END AS m3
+      WHEN 'link' THEN {put('m', 'b', vec('0.5 * m[a + 1][j] + 0.5 * m[b + 1][j]'))} WHEN 'pass' THEN {put('m', 'b', 'm[a + 1]')} {take} ELSE m END AS m3
     FROM (
       SELECT *, CASE WHEN kind = 'local' THEN {late} ELSE pend END AS pend2, CASE WHEN kind = 'merge' THEN {put('g', 'b', token)} ELSE g END AS g2
-      FROM (SELECT s.n, s.kind, s.a, s.b, s.mat, s.slot, r.m, r.anc, r.g, r.seen, r.pend, r.s1, r.s2, r.s3, r.c, d.xs, d.ys, d.lands, share.w, share.total, l.act, l.carrier
+      FROM (SELECT s.n, s.kind, s.a, s.b, s.mat, s.slot, r.m, r.anc, r.g, r.seen, r.pend, r.s1, r.s2, r.s3, r.c{past[2]}, d.xs, d.ys, d.lands, share.w, share.total, l.act, l.carrier
             FROM run r JOIN steps s ON s.n = r.n + 1 JOIN data d ON d.slot = s.slot JOIN lasting l ON l.slot = s.slot, share)))
 ),
 final AS (SELECT run.*, (SELECT arg_max(carrier, slot) FROM lasting) AS carrier, (SELECT max(slot) + 1 FROM lasting) AS slots, share.w FROM run, share ORDER BY n DESC LIMIT 1),
@@ -149,6 +154,33 @@ waits AS (SELECT slot, place, k, max(greatest(1, ceil(-mean_ms * ln(1 - {delay})
 lasting AS (SELECT slot, 0 AS act, -1 AS carrier FROM every e WHERE slot + 1 + coalesce((SELECT sum(wait) FROM waits x WHERE x.slot < e.slot), 0) <= {cfg.slots})"""
 
 
+def trips_sql(cfg: Cfg) -> str:
+    """How long the two traversals of the network take before each exact average: depth-first rounds from node 0, all walked side by side."""
+    none = "[" + ", ".join(["-1"] * cfg.nodes) + "]"
+    decided = _decide(f"(SELECT * FROM walk WHERE len(visited) < {cfg.nodes})", cfg.but(period=1))  # never parked, and over when all are visited
+    return f"""walk AS (
+  SELECT 0 AS rep, (1000 + 2 * slot + trip)::INTEGER AS token, 0 AS hop, 0 AS rnd, 0 AS node, 0 AS prev, 0 AS slot, []::INTEGER[] AS visited, {none}::INTEGER[] AS parent, slot AS averaged
+  FROM (SELECT unnest(range({cfg.slots}))::INTEGER AS slot), (SELECT unnest(range(2)) AS trip) WHERE (slot + 1) % {cfg.average_period} = 0
+  UNION ALL SELECT rep, token, hop + 1, 0, target, node, slot_end::INTEGER, vis3, par3, averaged FROM ({decided})
+),
+trips AS (SELECT averaged AS slot, sum(delay) AS wait FROM ({decided}) GROUP BY averaged)"""
+
+
+def arrivals_sql(cfg: Cfg) -> str:
+    """Sends of every link, one after the other's arrival; the slots in which nodes have heard from enough neighbours; and what they mix in: [neighbour, slot sent, weight]."""
+    delay = lambda t: f"greatest(1, ceil(-mean_ms * ln(1 - {u_sql(f"'{cfg.seed}'", "'send'", '0', 'src', 'dst', t)})))::INTEGER"
+    need = {"all": "len(lands)", "majority": "len(lands) // 2 + 1", "one": "least(1, len(lands))"}[cfg.quorum]
+    return f"""sends AS (SELECT src, dst, mean_ms, 0 AS sent, {delay('0')} AS land FROM edges UNION ALL SELECT src, dst, mean_ms, land, land + {delay('land')} FROM sends WHERE land < {cfg.slots}),
+inbound AS (SELECT dst AS v, list(lands ORDER BY src) AS lands FROM (SELECT dst, src, list(land) AS lands FROM sends GROUP BY ALL) GROUP BY dst),
+takes AS (
+  SELECT v, -1 AS before, -1 AS slot FROM nodes
+  UNION ALL SELECT v, slot, nxt FROM (
+    SELECT v, slot, list_sort(list_filter(list_transform(lands, lambda l: list_min(list_filter(l, lambda x: x > slot))), lambda q: q IS NOT NULL))[{need}] AS nxt FROM takes JOIN inbound USING (v)) WHERE nxt < {cfg.slots}
+),
+heard AS (SELECT t.v, t.slot, s.src, max(s.sent) AS sent FROM takes t JOIN sends s ON s.dst = t.v AND s.land > t.before AND s.land <= t.slot GROUP BY ALL),
+mixed AS (SELECT v, slot, list([src::DOUBLE, sent::DOUBLE, mixing.mat[v + 1][src + 1]] ORDER BY src) AS mat FROM heard, mixing GROUP BY ALL)"""
+
+
 def trained(cfg: Cfg, tail: str | None = None) -> str:
     """The whole query: rounded coordinates of every reported model, or what ``tail`` selects from the run's parts."""
     seed = f"'{cfg.seed}'"
@@ -162,12 +194,19 @@ def trained(cfg: Cfg, tail: str | None = None) -> str:
     elif cfg.method in ("gossip_sync", "gossip_repeated_mix"):
         parts += [network_sql(cfg), draws_sql(cfg), metropolis_sql(cfg), exchanges_sql(cfg)]
         ops = "SELECT slot, place, 'mix' AS kind, k AS a, 0 AS b, mat FROM exchanges, mixing"
+    elif cfg.method == "gossip_exact_avg":
+        late = "(SELECT slot, wait FROM waits UNION ALL SELECT slot, wait FROM trips)"
+        parts += [network_sql(cfg), draws_sql(cfg), metropolis_sql(cfg), trips_sql(cfg), exchanges_sql(cfg).replace("FROM waits x", f"FROM {late} x")]
+        ops = f"SELECT slot, place, 'mix' AS kind, k AS a, 0 AS b, mat FROM exchanges, mixing UNION ALL SELECT slot, 2, 'mix', 0, 0, mat FROM every, exact WHERE (slot + 1) % {cfg.average_period} = 0"
     elif cfg.method == "server_avg":
         way = lambda k: f"greatest(1, ceil(-{u_sql(seed, "'server'", 'v')} * {cfg.max_mean_ms}::DOUBLE * ln(1 - {u_sql(seed, f"'{k}'", '0', 'slot', 'v')})))"
         parts += [network_sql(cfg), draws_sql(cfg), metropolis_sql(cfg), f"""every AS (SELECT unnest(range({cfg.slots}))::INTEGER AS slot),
 waits AS (SELECT slot, max({way('up')} + {way('down')}) AS wait FROM every, nodes WHERE (slot + 1) % {cfg.period} = 0 GROUP BY slot),
 lasting AS (SELECT slot, 0 AS act, -1 AS carrier FROM every e WHERE slot + 1 + coalesce((SELECT sum(wait) FROM waits x WHERE x.slot < e.slot), 0) <= {cfg.slots})"""]
         ops = "SELECT slot, 1 AS place, 'mix' AS kind, 0 AS a, 0 AS b, mat FROM waits, exact"
+    elif cfg.method == "gossip_async":
+        parts += [network_sql(cfg), draws_sql(cfg), metropolis_sql(cfg), all_slots(cfg), arrivals_sql(cfg)]
+        ops = "SELECT slot, 1 AS place, 'take' AS kind, v AS a, 0 AS b, mat FROM mixed"
     elif cfg.method == "gossip_single_link":
         parts += [network_sql(cfg), draws_sql(cfg), all_slots(cfg)]
         ops = f"""SELECT slot, 1 AS place, 'link' AS kind, src AS a, dst AS b, NULL::DOUBLE[][] AS mat FROM (SELECT slot, floor({u_sql(seed, "'link'", '0', 'slot')} * (SELECT count(*) FROM edges)) AS k FROM lasting)

@@ -22,6 +22,7 @@ CONFIGS = {
     "train_parked_release": SMALL.but(parked="fold_on_release"),
     "train_multi_token_release_lag": SMALL.but(tokens=2, parked="fold_on_release", lag="constant", max_lag=2),
     "train_any_neighbour": SMALL.but(routing="any_neighbour"),
+    "train_offset_clocks": SMALL.but(clock="offset"),
     "train_local_only": SMALL.but(method="local_only"),
     "train_single_node": SMALL.but(method="single_node", nodes=1),
     "train_server_avg": SMALL.but(method="server_avg", period=6),
@@ -32,10 +33,9 @@ CONFIGS = {
     "walk_uniform_train": SMALL.but(method="walk_uniform", slots=48),
     "gossip_async": SMALL.but(method="gossip_async"),
     "gossip_async_majority": SMALL.but(method="gossip_async", quorum="majority"),
+    "gossip_async_one": SMALL.but(method="gossip_async", quorum="one"),
     "gossip_exact_avg": SMALL.but(method="gossip_exact_avg", period=4, average_period=8),
 }
-#: Runs whose exchanges depend on arrivals or on two traversals; their checks are in the tests.
-_NO_SQL = {"gossip_async", "gossip_async_majority", "gossip_exact_avg"}
 
 
 def small_task(spark: SparkSession, sf_dir: str, cfg: Cfg) -> replay.Task:
@@ -63,6 +63,6 @@ def in_waves(name: str, spark: SparkSession, sf_dir: str) -> DataFrame:
 
 _WAVES = ("train_parked_release", "train_multi_token_release_lag")
 QUERIES = {name: partial(run, name) for name in CONFIGS}
-ORACLES = {name: recursive.trained(cfg) for name, cfg in CONFIGS.items() if name not in _NO_SQL}
+ORACLES = {name: recursive.trained(cfg) for name, cfg in CONFIGS.items()}
 QUERIES |= {f"{name}_waves": partial(in_waves, name) for name in _WAVES}
 ORACLES |= {f"{name}_waves": ORACLES[name] for name in _WAVES}

@@ -10,11 +10,12 @@ import pandas as pd
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from tokenmesh.operators import loss, replay
+from tokenmesh.operators import loss, replay, waves
 from tokenmesh.plans import shards
 from tokenmesh.plans.config import Cfg
 from tokenmesh.plans.topology import Edges, network
-from tokenmesh.plans.walk import routes
+from tokenmesh.plans.walk import plan_itinerary, routes
+from tokenmesh.sources.tables import saved
 
 
 @dataclass(frozen=True)
@@ -36,18 +37,44 @@ class TokenModel:
 
 @dataclass(frozen=True)
 class TokenEstimator:
-    """Trains samples (row_id, features, label) by any method of ``Cfg``; the first repeat's last model is kept."""
+    """Trains samples (row_id, features, label) by any method of ``Cfg``; the first repeat's last model is kept.
+
+    Token runs whose drawn rows exceed ``one_task`` numbers (nodes * slots * width) run over all nodes side by side, wave by wave.
+    """
 
     cfg: Cfg
     edges: Edges | None = None
+    one_task: int = 50_000_000
 
     def fit(self, rows: DataFrame) -> TokenModel:
         cfg = self.cfg.but(reps=1, every=0)
         t = replay.task(shards.iid_balanced(rows, cfg.nodes, cfg.seed), cfg.nodes)
-        best = replay.train(t, cfg, self.edges).where("which = 'last'").first()
+        width = len(t.shards.select("features").first()["features"])
+        large = cfg.method == "token" and cfg.nodes * cfg.slots * width > self.one_task
+        best = (waves if large else replay).train(t, cfg, self.edges).where("which = 'last'").first()
         return TokenModel(np.array(best["model"]).reshape(cfg.classes, -1))
 
 
+@dataclass(frozen=True)
+class Run:
+    """What a training run leaves: checkpointed models, the merges (token methods only), the loss curve and the traffic by slot."""
+
+    models: DataFrame
+    itinerary: DataFrame | None
+    curve: DataFrame
+    traffic: DataFrame
+
+
+def train(rows: DataFrame, cfg: Cfg, edges: Edges | None = None) -> Run:
+    """Deal samples (row_id, features, label) to the nodes and run one method; traffic is cumulative messages at checkpoints, and their bytes."""
+    edges = network(cfg)[0] if edges is None else edges
+    t = replay.task(saved(shards.iid_balanced(rows, cfg.nodes, cfg.seed)), cfg.nodes)
+    models = saved(replay.models_of(replay.train(t, cfg, edges)).withColumn("method", F.lit(cfg.method)))
+    itinerary = plan_itinerary(rows.sparkSession, cfg, edges) if cfg.method == "token" else None
+    traffic = models.where("which = 'last'").select("rep", "slot", "ms", "messages", (F.col("messages") * 8 * F.size("model")).alias("bytes"))
+    return Run(models, itinerary, loss.curve(models, t.shards, t.lam(cfg), cfg.classes), traffic)
+
+
 def compare(t: replay.Task, cfgs: dict[str, Cfg], edges: Edges | None = None) -> DataFrame:
     """Loss curves of several methods on the same shards and draws; all their models share one scan."""
     runs = [replay.models_of(replay.train(t, c, edges)).withColumn("method", F.lit(name)) for name, c in cfgs.items()]

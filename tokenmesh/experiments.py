@@ -6,6 +6,7 @@ Tables stand in for the published data sets, so shapes and orders can be compare
 from __future__ import annotations
 
 from dataclasses import replace
+from functools import reduce
 
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
@@ -22,7 +23,7 @@ METHODS = {
     "gossip, exact averaging": {"method": "gossip_exact_avg", "period": 1, "average_period": 20}, "gossip, repeated mixing": {"method": "gossip_repeated_mix", "period": 1, "average_period": 20},
     "server averaging": {"method": "server_avg", "period": 50}, "local only": {"method": "local_only"},
 }
-BASE = Cfg(nodes=10, slots=1000, seed=3, reps=3, every=250)
+BASE = Cfg(nodes=10, slots=1000, seed=3, reps=10, every=250)
 
 
 def sharded(spark: SparkSession, sf_dir: str, name: str, cfg: Cfg, skewed: bool, ratio: float = 0.5) -> tuple[replay.Task, Cfg]:
@@ -34,10 +35,15 @@ def sharded(spark: SparkSession, sf_dir: str, name: str, cfg: Cfg, skewed: bool,
     return replay.task(saved(dealt), cfg.nodes), replace(cfg, classes=classes)
 
 
+def bars(curve: DataFrame, cfg: Cfg) -> DataFrame:
+    """Bars over repeats; what repeats reach at the horizon, after different numbers of slots, counts as the horizon's slot."""
+    return measures.error_bars(curve.withColumn("slot", F.when(F.col("slot") % cfg.every == 0, F.col("slot")).otherwise(cfg.slots)))
+
+
 def figure(spark: SparkSession, sf_dir: str, name: str = "toxic", skewed: bool = False, cfg: Cfg = BASE, ratio: float = 0.5, methods: dict | None = None) -> DataFrame:
     """Loss over simulated time of all methods, with bars over repeats."""
     t, cfg = sharded(spark, sf_dir, name, cfg, skewed, ratio)
-    return measures.error_bars(compare(t, {m: replace(cfg, **p) for m, p in (methods or METHODS).items()}))
+    return bars(compare(t, {m: replace(cfg, **p) for m, p in (methods or METHODS).items()}), cfg)
 
 
 def balanced(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -56,18 +62,87 @@ def hundred(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def several_tokens(spark: SparkSession, sf_dir: str, counts: tuple[int, ...] = (1, 2, 4, 8)) -> DataFrame:
-    """Ten classes, skewed shards: loss and messages by number of tokens, and those of gossip."""
-    cfg = BASE.but(nodes=20, slots=600, every=200, reps=2)
+    """A hundred nodes, ten classes, skewed shards: loss and messages by number of tokens, and those of gossip."""
+    cfg = BASE.but(nodes=100, slots=600, every=200, reps=2)
     methods = {f"{r} tokens": {"method": "token", "tokens": r, "period": 100} for r in counts} | {"sync gossip H=1": METHODS["sync gossip H=1"], "async gossip": METHODS["async gossip"]}
-    t, cfg = sharded(spark, sf_dir, "ten", cfg, True, 0.8)
+    t, cfg = sharded(spark, sf_dir, "ten", cfg, True, 0.97)
     curve = compare(t, {m: replace(cfg, **p) for m, p in methods.items()})
     return curve.groupBy("method", "slot").agg(F.avg("ms").alias("ms"), F.avg("messages").alias("messages"), F.avg("loss").alias("loss"))
 
 
-def periods(spark: SparkSession, sf_dir: str, values: tuple[int, ...] = (1, 10, 50, 200)) -> DataFrame:
-    """The effect of the period on the token method and on gossip."""
+def periods(spark: SparkSession, sf_dir: str, values: tuple[int, ...] = (1, 10, 50, 200, 1000)) -> DataFrame:
+    """The effect of the period on the token method and on gossip, on the skewed shards of the second experiment."""
     methods = {f"{m} H={h}": {"method": m, "period": h} for m in ("token", "gossip_sync") for h in values}
-    return figure(spark, sf_dir, "two", True, BASE.but(reps=2), methods=methods)
+    return figure(spark, sf_dir, "toxic", True, BASE.but(reps=3), methods=methods)
+
+
+def concentration(spark: SparkSession, sf_dir: str, ratios: tuple[float, ...] = (1.0, 0.8, 0.5, 0.2)) -> DataFrame:
+    """The token method against the concentration of the data: shuffled shards of geometric sizes, and how far the last model is from the optimum."""
+    from tokenmesh.operators import central
+    from tokenmesh.sources.tables import saved
+
+    make, classes = tasks.TASKS["planted"]
+    rows = saved(make(spark, sf_dir).withColumn("real", F.col("label")).withColumn("label", F.lit(0)))  # not sorted by label: sizes alone differ
+    cfg = BASE.but(slots=1000, every=500, classes=classes, period=50)
+    best, out = None, []
+    for ratio in ratios:
+        dealt = shards.label_sorted_geometric(rows.drop("real"), cfg.nodes, ratio, cfg.seed).drop("label").join(rows.select("row_id", F.col("real").alias("label")), "row_id")
+        t = replay.task(saved(dealt), cfg.nodes)
+        if best is None:
+            best = central.optimum(t.shards.select("features", "label"), classes, 5, t.lam(cfg))[1]
+        curve = bars(compare(t, {f"ratio {ratio}": cfg}), cfg)
+        out.append(curve.select("method", "slot", F.lit(float((t.weights**2).sum())).alias("rho"), (F.col("mean") - best).alias("excess"), "bar", "n"))
+    return reduce(DataFrame.unionByName, out)
+
+
+def ownership(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Nations own their suppliers' line items and talk to their trade partners: methods on that network."""
+    from tokenmesh.functions.portable import u
+    from tokenmesh.plans import topology
+    from tokenmesh.sources.tables import saved, table
+
+    make, classes = tasks.TASKS["planted"]
+    owner = table(spark, sf_dir, "lineitem", *tasks.PLANTED_KEY, "l_suppkey").join(F.broadcast(table(spark, sf_dir, "supplier", "s_suppkey", "s_nationkey")), F.col("l_suppkey") == F.col("s_suppkey"))  # 25 nations' suppliers
+    owner = owner.select(tasks.planted_id().alias("row_id"), F.col("s_nationkey").alias("nation"))
+    dealt = saved(shards.by_column(make(spark, sf_dir).join(owner, "row_id"), "nation"))
+    nations = sorted(r["s_nationkey"] for r in table(spark, sf_dir, "supplier", "s_nationkey").distinct().collect())  # 25 at most
+    number = {v: k for k, v in enumerate(nations)}
+    pairs = sorted({(number[r["src"]], number[r["dst"]]) for r in topology.trade_graph(spark, sf_dir).collect() if r["src"] in number and r["dst"] in number})
+    edges = [(a, b, u(BASE.seed, "mean", min(a, b), max(a, b)) * BASE.max_mean_ms) for a, b in pairs]
+    cfg = BASE.but(nodes=len(nations), slots=600, every=200, reps=3, classes=classes)
+    t = replay.task(dealt, len(nations))
+    return bars(compare(t, {m: replace(cfg, **METHODS[m]) for m in ("single token", "sync gossip H=200", "async gossip", "uniform walk", "local only")}, edges), cfg)
+
+
+def text_tasks(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Languages of documents, roles of turns and lengths of pages, learned from letters on skewed shards by several methods."""
+    out = []
+    for name in ("language", "role", "page"):
+        some = {m: METHODS[m] for m in ("single token", "sync gossip H=200", "local only")}
+        out.append(figure(spark, sf_dir, name, True, BASE.but(nodes=5, slots=600, every=300, reps=3), methods=some).withColumn("task", F.lit(name)))
+    return reduce(DataFrame.unionByName, out)
+
+
+def clocks(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Nodes whose slots start together against nodes whose clocks differ by parts of a slot."""
+    methods = {f"{c} clocks": {"method": "token", "period": 50, "clock": c} for c in ("aligned", "offset")}
+    return figure(spark, sf_dir, "toxic", True, BASE.but(reps=3), methods=methods)
+
+
+def timelines(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """(method, steps, exchanges, waited, per_step): local steps, exchanges and milliseconds spent waiting before a horizon, four nodes; no training is run."""
+    import numpy as np
+
+    from tokenmesh.plans.timeline import program
+    from tokenmesh.plans.topology import network
+
+    out, cfg = [], BASE.but(nodes=4, link_prob=0.6, slots=400)
+    for name, p in METHODS.items():
+        own = replace(cfg, **p)
+        plan = program(own, network(own)[0], np.full(4, 0.25), 0)
+        steps = len(plan.clock)
+        out.append((name, steps, sum(m > 0 for m in plan.messages), sum(plan.messages), round(plan.clock[-1] - steps, 6), round(plan.clock[-1] / steps, 6)))
+    return spark.createDataFrame(out, "method string, steps int, exchanges int, messages long, waited double, ms_per_step double")
 
 
 def lags(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -86,8 +161,8 @@ def averages(spark: SparkSession, sf_dir: str) -> DataFrame:
     t, cfg = sharded(spark, sf_dir, "two", BASE.but(reps=1), False)
     rows = replay.models_of(replay.train(t, cfg)).where("which <> 'token'")
     numbered = saved(rows.withColumn("model_id", F.row_number().over(W.orderBy("slot", "which")).cast("long") - 1))
-    return numbered.drop("model").join(loss.global_loss(t.shards, loss.model_table(numbered, cfg.classes), t.lam(cfg)), "model_id").select("slot", "which", "loss", "accuracy")
+    return numbered.drop("model").join(loss.losses_of(numbered, t.shards, t.lam(cfg), cfg.classes), "model_id").select("slot", "which", "loss", "accuracy")
 
 
-QUERIES = {"exp_balanced": balanced, "exp_skewed": skewed, "exp_hundred_nodes": hundred, "exp_several_tokens": several_tokens, "exp_periods": periods, "exp_lags": lags, "exp_averages": averages}
+QUERIES = {"exp_balanced": balanced, "exp_skewed": skewed, "exp_hundred_nodes": hundred, "exp_several_tokens": several_tokens, "exp_periods": periods, "exp_lags": lags, "exp_averages": averages, "exp_concentration": concentration, "exp_ownership": ownership, "exp_text_tasks": text_tasks, "exp_clocks": clocks, "exp_timelines": timelines}
 ORACLES: dict[str, str] = {}

@@ -6,23 +6,22 @@ model and node, and only these sums move.
 
 from __future__ import annotations
 
+from functools import reduce
+
 import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-#: Numbers in all models of one scan at most (800 MB); more models take more scans.
-MOST_NUMBERS = 100_000_000
+#: Numbers in all models of one scan at most (64 MB); more models take more scans.
+MOST_NUMBERS = 8_000_000
 PARTIAL = "model_id long, node int, n long, loss double, right long, gradient_square double"
 
 
 def model_table(models: DataFrame, classes: int) -> np.ndarray:
-    """(models, classes, width) of a table (model_id, model), by model_id."""
+    """(models, classes, width) of a table (model_id, model), by model_id; no more than one scan takes."""
     rows = models.select("model_id", "model").orderBy("model_id").collect()  # checkpoints, not data
-    out = np.array([r["model"] for r in rows], float)
-    if out.size > MOST_NUMBERS:
-        raise ValueError("too many models for one scan; evaluate them in parts")
-    return out.reshape(len(rows), classes, -1)
+    return np.array([r["model"] for r in rows], float).reshape(len(rows), classes, -1)
 
 
 def partials(samples: DataFrame, models: np.ndarray, lam: float, noise: bool = False) -> DataFrame:
@@ -61,31 +60,42 @@ def partials(samples: DataFrame, models: np.ndarray, lam: float, noise: bool = F
     return samples.select("features", F.col("label").cast("int").alias("label"), *([F.col("node").cast("int").alias("node")] if has_node else [])).mapInArrow(run, PARTIAL)
 
 
+def _penalties(samples: DataFrame, models: np.ndarray, lam: float) -> DataFrame:
+    """(model_id, penalty): a row per model, broadcast."""
+    return F.broadcast(samples.sparkSession.createDataFrame([(i, float(lam / 2 * (m**2).sum())) for i, m in enumerate(models)], "model_id long, penalty double"))
+
+
 def global_loss(samples: DataFrame, models: np.ndarray, lam: float) -> DataFrame:
     """(model_id, loss, accuracy) over all rows, with the penalty."""
-    penalty = F.element_at(F.array(*(F.lit(float(lam / 2 * (m**2).sum())) for m in models)), (F.col("model_id") + 1).cast("int"))
     sums = partials(samples, models, lam).groupBy("model_id").agg(F.sum("loss").alias("loss"), F.sum("n").alias("n"), F.sum("right").alias("right"))
-    return sums.select("model_id", (F.col("loss") / F.col("n") + penalty).alias("loss"), (F.col("right") / F.col("n")).alias("accuracy"))
+    return sums.join(_penalties(samples, models, lam), "model_id").select("model_id", (F.col("loss") / F.col("n") + F.col("penalty")).alias("loss"), (F.col("right") / F.col("n")).alias("accuracy"))
 
 
 def node_loss(shards: DataFrame, models: np.ndarray, lam: float) -> DataFrame:
     """(model_id, node, loss) of every node's own rows."""
-    penalty = F.element_at(F.array(*(F.lit(float(lam / 2 * (m**2).sum())) for m in models)), (F.col("model_id") + 1).cast("int"))
     sums = partials(shards, models, lam).groupBy("model_id", "node").agg(F.sum("loss").alias("loss"), F.sum("n").alias("n"))
-    return sums.select("model_id", "node", (F.col("loss") / F.col("n") + penalty).alias("loss"))
+    return sums.join(_penalties(shards, models, lam), "model_id").select("model_id", "node", (F.col("loss") / F.col("n") + F.col("penalty")).alias("loss"))
+
+
+def losses_of(numbered: DataFrame, samples: DataFrame, lam: float, classes: int, most: int = MOST_NUMBERS) -> DataFrame:
+    """(model_id, loss, accuracy) of saved models (model_id dense from 0, model): as many scans of the samples as their size asks for."""
+    seen = numbered.agg(F.count(F.lit(1)).alias("n"), F.max(F.size("model")).alias("size")).first()
+    each, parts = max(1, most // max(1, seen["size"] or 1)), []
+    for first in range(0, seen["n"], each):
+        some = numbered.where(F.col("model_id").between(first, first + each - 1))
+        parts.append(global_loss(samples, model_table(some, classes), lam).withColumn("model_id", F.col("model_id") + first))
+    return reduce(DataFrame.union, parts) if parts else numbered.select("model_id", F.lit(0.0).alias("loss"), F.lit(0.0).alias("accuracy"))
 
 
 def curve(checkpoints: DataFrame, samples: DataFrame, lam: float, classes: int) -> DataFrame:
     """Loss of every checkpoint with its best average: (method, rep, slot, ms, messages, best_avg, loss)."""
     from tokenmesh.operators.averages import NAMES
+    from tokenmesh.plans.shards import exact_rank
     from tokenmesh.sources.tables import saved
 
-    keys = ["method", "rep", "slot", "which"]
     rows = checkpoints.where(F.col("which").isin(*NAMES))
-    from pyspark.sql import Window as W
-
-    numbered = saved(rows.withColumn("model_id", F.row_number().over(W.orderBy(*keys)).cast("long") - 1))  # checkpoints only
-    losses = global_loss(samples, model_table(numbered, classes), lam)
+    numbered = saved(exact_rank(rows, "method", "rep", "slot", "which").withColumnRenamed("rank", "model_id"))
+    losses = losses_of(numbered, samples, lam, classes)
     best = numbered.drop("model").join(losses, "model_id").groupBy("method", "rep", "slot", "ms", "messages")
     return best.agg(F.min_by("which", F.struct("loss", "which")).alias("best_avg"), F.min("loss").alias("loss"))
 

@@ -2,7 +2,7 @@
 
 from __future__ import annotations
 
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from tokenmesh.functions.portable import u_col
@@ -34,12 +34,20 @@ def toxic_text(spark: SparkSession, sf_dir: str, buckets: int = 64) -> DataFrame
     return rows.select(F.col("doc_id").cast("string").alias("row_id"), F.concat(dense, F.array(F.lit(1.0).cast("float"))).alias("features"), F.col("toxic").cast("int").alias("label"))
 
 
+#: Columns that tell line items apart.
+PLANTED_KEY = ("l_orderkey", "l_linenumber", "l_partkey", "l_quantity", "l_extendedprice", "l_discount", "l_tax")
+
+
+def planted_id() -> Column:
+    return F.md5(F.concat_ws("|", "l_orderkey", "l_linenumber", "l_partkey", "l_suppkey", "l_quantity", "l_extendedprice", "l_discount", "l_tax"))
+
+
 def planted(spark: SparkSession, sf_dir: str, seed: int = 7) -> DataFrame:
     """Line items with a label drawn from a known linear model: strong signal, many rows. Synthetic by intention."""
     rows = table(spark, sf_dir, "lineitem", *PLANTED_SCALE, "l_orderkey", "l_partkey", "l_suppkey", "l_linenumber")
     x = [F.col(c) / s - 0.5 for c, s in PLANTED_SCALE.items()]
     score = sum((w * v for w, v in zip(PLANTED_WEIGHTS, x, strict=False)), F.lit(PLANTED_WEIGHTS[-1]))
-    key = F.md5(F.concat_ws("|", "l_orderkey", "l_linenumber", "l_partkey", "l_suppkey", "l_quantity", "l_extendedprice", "l_discount", "l_tax"))
+    key = planted_id()
     label = (u_col(seed, "plant", key) < 1 / (1 + F.exp(-score))).cast("int")
     return rows.select(key.alias("row_id"), F.array(*(v.cast("float") for v in (*x, F.lit(1.0)))).alias("features"), label.alias("label"))
 

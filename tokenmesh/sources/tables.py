@@ -2,6 +2,9 @@
 
 from __future__ import annotations
 
+import re
+import tempfile
+
 from pyspark.sql import DataFrame, SparkSession
 
 
@@ -33,10 +36,12 @@ def write_shards(shards: DataFrame, path: str | None = None, name: str | None =
 
 
 def saved(df: DataFrame) -> DataFrame:
-    """The same rows with their lineage cut, in the session's shared checkpoint folder."""
+    """The same rows with their lineage cut, in the session's shared checkpoint folder; one of our own only in a single process (local tests)."""
     spark = df.sparkSession
-    if spark.sparkContext.getCheckpointDir() is None:
-        import tempfile
-
-        spark.sparkContext.setCheckpointDir(spark.conf.get("spark.checkpoint.dir", None) or tempfile.mkdtemp(prefix="tokenmesh-"))
+    sc = spark.sparkContext
+    if sc.getCheckpointDir() is None:
+        folder = spark.conf.get("spark.checkpoint.dir", None)
+        if folder is None and not re.fullmatch(r"local(\[.*\])?", sc.master):
+            raise RuntimeError("spark.checkpoint.dir must name a folder that the driver and all executors share")
+        sc.setCheckpointDir(folder or tempfile.mkdtemp(prefix="tokenmesh-"))
     return df.checkpoint()

@@ -10,7 +10,7 @@ from tokenmesh.plans.config import Cfg
 
 
 def register(spark: SparkSession) -> None:
-    """``erdos_renyi(nodes, p, seed)``, ``plan_itinerary(nodes, slots, period, tokens, seed)``, ``predict_proba``, ``vec_sum``, ``token_eta``, ``token_draw``."""
+    """``erdos_renyi(nodes, p, seed)``, ``plan_itinerary(nodes, slots, period, tokens, seed)``, ``loss_curve(samples, models)``, ``predict_proba``, ``vec_sum``, ``token_eta``, ``token_draw``."""
     @F.udtf(returnType="src int, dst int, mean_ms double")
     class ErdosRenyi:
         def eval(self, nodes: int, p: float, seed: int):
@@ -29,6 +29,29 @@ def register(spark: SparkSession) -> None:
                 for m in merges:
                     yield r, m.hop, m.round, m.kind, m.node, m.slot, m.next_node
 
+    @F.udtf(returnType="model_id long, rows long, loss double")
+    class LossCurve:
+        """Loss of every model over a table of samples: ``loss_curve(TABLE(samples) PARTITION BY ..., models => array(array(...)))`` or over the whole table."""
+
+        def __init__(self):
+            self.sums, self.n = None, 0
+
+        def eval(self, row, models):
+            import numpy as np
+
+            if self.sums is None:
+                self.sums = np.zeros(len(models))
+                self.models = [np.asarray(m, float).reshape(-1, len(row["features"])) for m in models]
+            x, y = np.asarray(row["features"], float), int(row["label"])
+            for i, m in enumerate(self.models):
+                z = m @ x
+                self.sums[i] += np.log(np.exp(z - z.max()).sum()) + z.max() - z[y]
+            self.n += 1
+
+        def terminate(self):
+            for i in range(0 if self.sums is None else len(self.sums)):
+                yield i, self.n, float(self.sums[i] / self.n)
+
     @F.pandas_udf("array<double>")
     def predict_proba(features: pd.Series, model: pd.Series) -> pd.Series:
         import numpy as np
@@ -45,6 +68,7 @@ def register(spark: SparkSession) -> None:
 
     spark.udtf.register("erdos_renyi", ErdosRenyi)
     spark.udtf.register("plan_itinerary", PlanItinerary)
+    spark.udtf.register("loss_curve", LossCurve)
     spark.udf.register("predict_proba", predict_proba)
     spark.udf.register("vec_sum", vec_sum)
     spark.sql("CREATE OR REPLACE TEMPORARY FUNCTION token_eta(t DOUBLE) RETURNS DOUBLE RETURN 1 / (10 + t / 1000)")

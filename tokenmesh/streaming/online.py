@@ -16,9 +16,12 @@ from pyspark.sql import functions as F
 
 from tokenmesh.operators.replay import gradients
 from tokenmesh.plans.config import Cfg
+from tokenmesh.plans.topology import Edges, adjacency, network
+from tokenmesh.plans.walk import route, starts
 
 EVENTS = "event_id long, ts timestamp_ntz, user_id long, event_type string, value double, props string"
 SAMPLES = "event_id long, ts timestamp, node int, x0 double, x1 double, label int"
+STATE = "node int, steps long, model array<double>, anchor array<double>, seen array<double>"
 STEPS = "node int, slot long, steps long, model array<double>"
 
 
@@ -61,39 +64,65 @@ def local_training(rows: DataFrame, cfg: Cfg, width: str = "1 hour", late: str =
 
 
 class TokenRounds:
-    """A foreachBatch sink: after each micro-batch the token visits the nodes of the batch and takes their progress in.
+    """A foreachBatch sink: in each micro-batch every node steps through its own samples, then each token makes one round.
 
-    ``state`` has (version, node, model, anchor) and ``token`` (version, model) in Parquet folders by version.
+    A round follows the network: depth first from the token's last node, by ``walk.route``, so that every node is visited; tokens take
+    their turns in the order of their numbers. A node's step count goes on from batch to batch, and so does the step size.
+
+    The state is (version, node, steps, model, anchor, seen) in Parquet folders by version, with a row for each node, and one for each token r at
+    node -1 - r whose ``steps`` is the node it is at. Steps are taken where the samples and states lie; a round needs all models on
+    the driver, so networks whose models exceed ``MOST_NUMBERS`` numbers are refused.
     """
 
-    def __init__(self, path: str, weights: dict[int, float], cfg: Cfg):
-        self.path, self.weights, self.cfg = path, weights, cfg
+    MOST_NUMBERS = 8_000_000
+
+    def __init__(self, path: str, weights: dict[int, float], cfg: Cfg, edges: Edges | None = None):
+        self.path, self.weights, self.cfg, self.edges = path, weights, cfg, network(cfg)[0] if edges is None else edges
+        if len(weights) * cfg.classes * 3 * (2 + cfg.tokens) > self.MOST_NUMBERS:
+            raise ValueError("the models of all nodes are too many numbers for one round on the driver")
 
-    def _read(self, spark: SparkSession, version: int) -> tuple[dict, list[float]]:
-        if version < 0:
-            zero = [0.0] * (self.cfg.classes * 3)
-            return {v: (zero, zero) for v in self.weights}, zero
-        rows = spark.read.parquet(f"{self.path}/version={version}").collect()  # one row per node
-        return {r["node"]: (r["model"], r["anchor"]) for r in rows if r["node"] >= 0}, next(r["model"] for r in rows if r["node"] < 0)
+    def _read(self, spark: SparkSession, version: int) -> DataFrame:
+        if version >= 0:
+            return spark.read.schema(STATE).parquet(f"{self.path}/version={version}")
+        zero = [0.0] * (self.cfg.classes * 3)
+        rows = [(v, 0, zero, zero, zero * self.cfg.tokens) for v in self.weights]
+        at = starts(self.cfg, adjacency(self.edges, len(self.weights)), 0)
+        return spark.createDataFrame(rows + [(-1 - r, at[r], zero, zero, []) for r in range(self.cfg.tokens)], STATE)
 
     def __call__(self, batch: DataFrame, number: int) -> None:
-        spark = batch.sparkSession
-        nodes, token = self._read(spark, number - 1)
-        lam, eta, shape, nodes0 = self.cfg.lam or 0.0, self.cfg.step, (self.cfg.classes, 3), dict(nodes)
-
-        def local(key: tuple, rows: pd.DataFrame) -> pd.DataFrame:
-            m = np.array(nodes0[int(key[0])][0]).reshape(shape)
-            for k, (x0, x1, label) in enumerate(rows.sort_values(["ts", "event_id"])[["x0", "x1", "label"]].itertuples(index=False)):
-                m = m - eta(float(k)) * gradients(m[None], np.array([[x0, x1, 1.0]]), np.array([label]), lam)[0]
-            return pd.DataFrame({"node": [int(key[0])], "model": [m.ravel().tolist()]})
-
-        stepped = {r["node"]: r["model"] for r in batch.groupBy("node").applyInPandas(local, "node int, model array<double>").collect()}
-        value = np.array(token)
-        for v in sorted(stepped):
-            value = value + self.weights[v] * (np.array(stepped[v]) - np.array(nodes[v][1]))
-            nodes[v] = (value.tolist(), value.tolist())
-        rows = [(v, *m) for v, m in nodes.items()] + [(-1, value.tolist(), value.tolist())]
-        spark.createDataFrame(rows, "node int, model array<double>, anchor array<double>").coalesce(1).write.mode("overwrite").parquet(f"{self.path}/version={number}")
+        spark, cfg = batch.sparkSession, self.cfg
+        lam, eta, shape = cfg.lam or 0.0, cfg.step, (cfg.classes, 3)
+
+        def local(key: tuple, states: pd.DataFrame, rows: pd.DataFrame) -> pd.DataFrame:
+            if len(states) and key[0] >= 0 and len(rows):
+                m, steps = np.array(states["model"].iloc[0]).reshape(shape), int(states["steps"].iloc[0])
+                for x0, x1, label in rows.sort_values(["ts", "event_id"])[["x0", "x1", "label"]].itertuples(index=False):
+                    m = m - eta(float(steps)) * gradients(m[None], np.array([[x0, x1, 1.0]]), np.array([label]), lam)[0]
+                    steps += 1
+                states = states.assign(model=[m.ravel().tolist()], steps=[steps])
+            return states
+
+        stepped = self._read(spark, number - 1).groupBy("node").cogroup(batch.groupBy("node")).applyInPandas(local, STATE).collect()  # a row per node and token
+        size, n = cfg.classes * 3, len(self.weights)
+        model, anchor = ({r["node"]: np.array(r[c]) for r in stepped} for c in ("model", "anchor"))
+        seen = {r["node"]: np.array(r["seen"]).reshape(-1, size) for r in stepped if r["node"] >= 0}
+        steps = {r["node"]: r["steps"] for r in stepped}
+        near, mean = adjacency(self.edges, n), {(a, b): ms for a, b, ms in self.edges}
+        for r in range(cfg.tokens):
+            token, at = model[-1 - r], steps[-1 - r]
+            for hop in route(cfg, near, mean, at, number, r, once=True):
+                v = hop.node
+                token = token + self.weights[v] * (model[v] - anchor[v])
+                model[v] = anchor[v] = anchor[v] + token - seen[v][r]
+                seen[v][r], steps[-1 - r] = token, v
+            model[-1 - r] = token
+        rows = [(v, int(steps[v]), model[v].tolist(), anchor[v].tolist(), seen[v].ravel().tolist() if v >= 0 else []) for v in model]
+        spark.createDataFrame(rows, STATE).coalesce(1).write.mode("overwrite").parquet(f"{self.path}/version={number}")
+
+
+def weighted(rows: DataFrame, weights: DataFrame) -> DataFrame:
+    """Stream-static join: samples with their node's weight (node, w)."""
+    return rows.join(F.broadcast(weights), "node")  # a row per node
 
 
 def near_merges(rows: DataFrame, merges: DataFrame, slack: str = "1 hour") -> DataFrame:
