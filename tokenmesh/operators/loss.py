@@ -38,21 +38,25 @@ def partials(samples: DataFrame, models: np.ndarray, lam: float, noise: bool = F
                 continue
             x = batch.column("features").flatten().to_numpy(zero_copy_only=False).astype(float).reshape(rows, -1)
             y, node = batch.column("label").to_numpy(), batch.column("node").to_numpy() if has_node else np.zeros(rows, int)
-            out = []
+            out, parts = [], [(int(v), node == v) for v in np.unique(node)]
+            parts = parts if len(parts) > 1 else [(parts[0][0], slice(None))]
             for i, one in enumerate(m):
                 z = x @ one.T
-                top = z.max(axis=1)
-                e = np.exp(z - top[:, None])
-                loss = top + np.log(e.sum(axis=1)) - z[np.arange(rows), y]
-                right = z.argmax(axis=1) == y
                 square = np.zeros(rows)
+                if len(one) == 2 and not noise:  # the difference of the two says all
+                    d = z[:, 1] - z[:, 0]
+                    loss, right = np.logaddexp(0, np.where(y == 1, -d, d)), (d > 0) == y
+                else:
+                    top = z.max(axis=1)
+                    e = np.exp(z - top[:, None])
+                    loss = top + np.log(e.sum(axis=1)) - z[np.arange(rows), y]
+                    right = z.argmax(axis=1) == y
                 if noise:  # |grad|^2 = |p-y|^2 |x|^2 + 2 lam (p-y) M x + lam^2 |M|^2
                     p = e / e.sum(axis=1, keepdims=True)
                     p[np.arange(rows), y] -= 1
                     square = (p**2).sum(axis=1) * (x**2).sum(axis=1) + 2 * lam * (p * z).sum(axis=1) + lam**2 * norms[i]
-                for v in np.unique(node):
-                    at = node == v
-                    out.append((i, int(v), int(at.sum()), float(loss[at].sum()), int(right[at].sum()), float(square[at].sum())))
+                for v, at in parts:
+                    out.append((i, v, len(right[at]), float(loss[at].sum()), int(right[at].sum()), float(square[at].sum())))
             cols = list(zip(*out, strict=True))
             types = [pa.int64(), pa.int32(), pa.int64(), pa.float64(), pa.int64(), pa.float64()]
             yield pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(cols, types, strict=True)], [c.split()[0] for c in PARTIAL.split(", ")])
