@@ -34,6 +34,18 @@ def test_equal_to_sql(spark, db, name):
     assert sorted(map(repr, map(tuple, got))) == sorted(map(repr, want.fetchall()))
 
 
+MOVED = ["deviation_bound"]
+
+
+@pytest.mark.parametrize("name", MOVED)
+def test_no_result_without_the_given_tables(spark, tmp_path, name):
+    """These queries once made their data up, and so ran on an empty folder."""
+    from pyspark.errors import AnalysisException
+
+    with pytest.raises(AnalysisException):
+        catalog.queries()[name](spark, str(tmp_path)).collect()
+
+
 def test_sql_functions(spark):
     sqlapi.register(spark)
     assert spark.sql("SELECT * FROM erdos_renyi(6, 0.5D, 3)").count() > 0
