@@ -34,7 +34,7 @@ def test_equal_to_sql(spark, db, name):
     assert sorted(map(repr, map(tuple, got))) == sorted(map(repr, want.fetchall()))
 
 
-MOVED = ["deviation_bound", "bound_single"]
+MOVED = ["deviation_bound", "bound_single", "bound_multi"]
 
 
 @pytest.mark.parametrize("name", MOVED)
