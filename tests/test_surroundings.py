@@ -34,7 +34,7 @@ def test_equal_to_sql(spark, db, name):
     assert sorted(map(repr, map(tuple, got))) == sorted(map(repr, want.fetchall()))
 
 
-MOVED = ["deviation_bound", "bound_single", "bound_multi", "eta_schedule", "error_bars", "gap_excess", "first_last", "bfs_depth", "degree", "hitting_times"]
+MOVED = ["deviation_bound", "bound_single", "bound_multi", "eta_schedule", "error_bars", "gap_excess", "first_last", "bfs_depth", "degree", "hitting_times", "exp_timelines"]
 
 
 @pytest.mark.parametrize("name", MOVED)
